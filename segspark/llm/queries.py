@@ -2,12 +2,17 @@
 
 from __future__ import annotations
 
+from segspark import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import ppm, unigram
+from . import bpe, ppm, quality, sharding, token_files, unigram
 from .common import keep, table
 
+#: Ids of the 50k byte-level vocabulary, special ones included.
+VOCABULARY = 50_257
+SHARDS = [f"shard-{i:04d}" for i in range(256)]
+
 
 def op1_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
@@ -18,5 +23,33 @@ def op1_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
     return unigram.base_scores(scored, counts).select("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score")
 
 
-QUERIES = {"op1_lm_score": op1_lm_score}
+def op2_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return bpe.round_trip(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
+
+
+def op4_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    path = token_files.new_path(spark)
+    token_files.write(docs, "doc_id", _tokenizer_assets.path("byte_bpe_50k.json"), VOCABULARY, path)
+    return token_files.read(spark, path)
+
+
+def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "lang", "source", "text")
+    return quality.judge(docs).select("doc_id", *quality.COUNTS, "base_failed", "kept", "lang", "source")
+
+
+def op10_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id")
+    return sharding.place(docs, "doc_id", SHARDS)
+
+
+QUERIES = {
+    "op1_lm_score": op1_lm_score,
+    "op2_bpe_round_trip": op2_bpe_round_trip,
+    "op4_token_files": op4_token_files,
+    "op8_quality_rules": op8_quality_rules,
+    "op10_sharding": op10_sharding,
+}
 ORACLES: dict[str, str] = {}
