@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 from .common import keep, spans_of, text_bytes
 
 #: At most this many words are broadcast (16 bytes each).
-HOT = 1 << 20
+HOT = 1 << 18
 END = -1
 LARGEST = 400_000
 
