@@ -6,7 +6,7 @@ from segspark import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, ppm, quality, sharding, token_files, unigram
+from . import bpe, near_dedup, ppm, quality, sharding, token_files, unigram
 from .common import keep, table
 
 #: Ids of the 50k byte-level vocabulary, special ones included.
@@ -35,6 +35,11 @@ def op4_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_files.read(spark, path)
 
 
+def op5_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return near_dedup.classes(docs, "doc_id", size=2)
+
+
 def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "lang", "source", "text")
     return quality.judge(docs).select("doc_id", *quality.COUNTS, "base_failed", "kept", "lang", "source")
@@ -49,6 +54,7 @@ QUERIES = {
     "op1_lm_score": op1_lm_score,
     "op2_bpe_round_trip": op2_bpe_round_trip,
     "op4_token_files": op4_token_files,
+    "op5_near_dedup": op5_near_dedup,
     "op8_quality_rules": op8_quality_rules,
     "op10_sharding": op10_sharding,
 }
