@@ -6,7 +6,7 @@ from segspark import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, near_dedup, ppm, quality, sharding, token_files, unigram
+from . import bpe, near_dedup, ppm, quality, repeated_bytes, sharding, token_files, unigram
 from .common import keep, table
 
 #: Ids of the 50k byte-level vocabulary, special ones included.
@@ -45,6 +45,11 @@ def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.judge(docs).select("doc_id", *quality.COUNTS, "base_failed", "kept", "lang", "source")
 
 
+def op9_repeated_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return repeated_bytes.digest(repeated_bytes.strip(docs))
+
+
 def op10_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id")
     return sharding.place(docs, "doc_id", SHARDS)
@@ -56,6 +61,7 @@ QUERIES = {
     "op4_token_files": op4_token_files,
     "op5_near_dedup": op5_near_dedup,
     "op8_quality_rules": op8_quality_rules,
+    "op9_repeated_bytes": op9_repeated_bytes,
     "op10_sharding": op10_sharding,
 }
 ORACLES: dict[str, str] = {}
