@@ -6,7 +6,7 @@ from segspark import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, near_dedup, ppm, quality, repeated_bytes, sharding, token_files, unigram
+from . import bpe, decontaminate, near_dedup, ppm, quality, repeated_bytes, sharding, token_files, unigram
 from .common import keep, table
 
 #: Ids of the 50k byte-level vocabulary, special ones included.
@@ -40,6 +40,12 @@ def op5_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.classes(docs, "doc_id", size=2)
 
 
+def op6_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    found = decontaminate.matches(docs, table(spark, sf_dir, "benchmark"))
+    return found.select("doc_id", (F.size("leaks") > 0).alias("contaminated"), F.col("leaks.item_id").alias("item_ids"), F.array_max("leaks.similarity").alias("similarity"))
+
+
 def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "lang", "source", "text")
     return quality.judge(docs).select("doc_id", *quality.COUNTS, "base_failed", "kept", "lang", "source")
@@ -60,6 +66,7 @@ QUERIES = {
     "op2_bpe_round_trip": op2_bpe_round_trip,
     "op4_token_files": op4_token_files,
     "op5_near_dedup": op5_near_dedup,
+    "op6_decontaminate": op6_decontaminate,
     "op8_quality_rules": op8_quality_rules,
     "op9_repeated_bytes": op9_repeated_bytes,
     "op10_sharding": op10_sharding,
