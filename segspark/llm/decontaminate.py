@@ -122,12 +122,14 @@ class Items:
         return out
 
     def likely(self, h: np.ndarray, ends: np.ndarray) -> np.ndarray:
-        """Which of the texts, one after another in h, may hold a shingle of the benchmark."""
+        """Which of the texts, one after another in h, hold a shingle of the benchmark (or nearly: one may straddle texts)."""
         out = np.zeros(len(ends), bool)
         for size in self.sizes:
             s = shingles(h, size)
             hits = np.flatnonzero(self.maybe[(s & np.uint64((1 << 20) - 1)).astype(np.int64)])
-            out[np.searchsorted(ends, hits, side="right")] = True
+            known = self.known[size]
+            at = np.minimum(np.searchsorted(known, s[hits]), len(known) - 1)
+            out[np.searchsorted(ends, hits[known[at] == s[hits]], side="right")] = True
         return np.flatnonzero(out)
 
     def search(self, h: np.ndarray) -> list[tuple[int, int, int, float]]:

@@ -6,7 +6,7 @@ from segspark import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, decontaminate, near_dedup, ppm, quality, repeated_bytes, sharding, token_files, unigram
+from . import bpe, decontaminate, near_dedup, personal_data, ppm, quality, repeated_bytes, sharding, token_files, unigram
 from .common import keep, table
 
 #: Ids of the 50k byte-level vocabulary, special ones included.
@@ -46,6 +46,13 @@ def op6_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", (F.size("leaks") > 0).alias("contaminated"), F.col("leaks.item_id").alias("item_ids"), F.array_max("leaks.similarity").alias("similarity"))
 
 
+def op7_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = personal_data.find(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    count = lambda i: F.size(F.filter("base", lambda s: s["kind"] == i)).cast("long")
+    counts = {f"n_{k}": count(i) for i, k in enumerate(personal_data.KINDS)}
+    return docs.select("doc_id", *(c.alias(n) for n, c in counts.items()), F.sha2(personal_data.listed(F.col("base")), 256).alias("base_sha256"), personal_data.listed(F.col("spans")).alias("spans"))
+
+
 def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "lang", "source", "text")
     return quality.judge(docs).select("doc_id", *quality.COUNTS, "base_failed", "kept", "lang", "source")
@@ -67,6 +74,7 @@ QUERIES = {
     "op4_token_files": op4_token_files,
     "op5_near_dedup": op5_near_dedup,
     "op6_decontaminate": op6_decontaminate,
+    "op7_personal_data": op7_personal_data,
     "op8_quality_rules": op8_quality_rules,
     "op9_repeated_bytes": op9_repeated_bytes,
     "op10_sharding": op10_sharding,
