@@ -25,8 +25,9 @@ from pyspark.sql import types as T
 from .common import spans_of, text_bytes
 
 NONE = 1 << 40
+FREE = NONE << 32
 #: Matches that a task remembers; they are forgotten together when there are more.
-MEMORY = 300_000
+MEMORY = 800_000
 
 
 class Ranks:
@@ -37,6 +38,7 @@ class Ranks:
             raise ValueError("a byte-level vocabulary needs all 256 single bytes")
         self.ranks, self.pattern = ranks, regex.compile(pattern)
         self.pieces = {i: b for b, i in ranks.items()}
+        self.pairs = [ranks.get(bytes((a, b)), NONE) << 32 for a in range(256) for b in range(256)]
 
     @staticmethod
     def load(path: str, pattern: str) -> Ranks:
@@ -48,44 +50,40 @@ class Ranks:
         whole = self.ranks.get(word)
         if whole is not None:
             return [whole]
-        n = len(word)
+        n, pairs = len(word), self.pairs
         size = 1 << (n - 1).bit_length()
         ends, before = list(range(1, n + 1)), list(range(-1, n - 1))
         get = self.ranks.get
         # Node i covers nodes 2i and 2i+1; a leaf holds rank * 2^32 + position, so equal ranks go left first.
-        tree = [NONE << 32] * (2 * size)
+        tree = [FREE] * (2 * size)
         for i in range(n - 1):
-            tree[size + i] = get(word[i : i + 2], NONE) << 32 | i
+            tree[size + i] = pairs[word[i] << 8 | word[i + 1]] | i
         for i in range(size - 1, 0, -1):
             a, b = tree[2 * i], tree[2 * i + 1]
             tree[i] = a if a < b else b
-
-        def put(i: int, value: int) -> None:
-            i += size
-            tree[i] = value
-            i >>= 1
-            while i:
-                a, b = tree[2 * i], tree[2 * i + 1]
-                least = a if a < b else b
-                if tree[i] == least:
-                    break
-                tree[i] = least
-                i >>= 1
-
-        def rank(i: int) -> int:
-            j = ends[i]
-            return (get(word[i : ends[j]], NONE) if j < n else NONE) << 32 | i
-
-        while tree[1] < NONE << 32:
+        while tree[1] < FREE:
             i = tree[1] & 0xFFFFFFFF
             gone = ends[i]
-            ends[i] = ends[gone]
-            if ends[i] < n:
-                before[ends[i]] = i
-            put(gone, NONE << 32)
-            put(i, rank(i))
-            if before[i] >= 0:
-                put(before[i], rank(before[i]))
+            stop = ends[i] = ends[gone]
+            left = before[i]
+            tree[size + gone] = FREE
+            if stop < n:
+                before[stop] = i
+                tree[size + i] = get(word[i : ends[stop]], NONE) << 32 | i
+            else:
+                tree[size + i] = FREE
+            if left >= 0:
+                tree[size + left] = get(word[left:stop], NONE) << 32 | left
+            for at in (gone, i, left) if left >= 0 else (gone, i):
+                at = (size + at) >> 1
+                while at:
+                    a, b = tree[2 * at], tree[2 * at + 1]
+                    if b < a:
+                        a = b
+                    if tree[at] == a:
+                        break
+                    tree[at] = a
+                    at >>= 1
         out, i = [], 0
         while i < n:
             out.append(self.ranks[word[i : ends[i]]])
@@ -105,7 +103,7 @@ def vocabulary(path: str, pattern: str) -> Ranks:
 
 
 class Pieces(dict):
-    """A blank-led chunk to what ``make`` gives for its matches, remembered for all tasks of a worker.
+    """A blank-led chunk to its ids as text, and their number; remembered for all tasks of a worker.
 
     No match of the pattern reaches from a non-blank character into a following blank, so a text
     falls apart before every single blank between two non-blank characters. ``of`` looks such
@@ -127,18 +125,19 @@ class Pieces(dict):
             self[word] = got
         return got
 
-    def parts(self, text: str) -> list:
-        out = []
+    def parts(self, text: str) -> tuple[str, int]:
+        ids, n = [], 0
         for match in self.find(text):
             made = self.matches.get(match)
             if made is None:
                 if len(self.matches) >= MEMORY:
                     self.matches.clear()
                 made = self.matches[match] = self.make(match)
-            out.append(made)
-        return out
+            ids.append(made[0])
+            n += made[1]
+        return " ".join(ids), n
 
-    def of(self, text: str) -> list[list]:
+    def of(self, text: str) -> list[tuple[str, int]]:
         first, *words = text.split(" ")
         try:
             if not first or first[-1].isspace():
@@ -208,7 +207,7 @@ def round_trip(df: DataFrame, path: str, pattern: str) -> DataFrame:
             n_tokens, coded, decoded = [], [], []
             for a, b in spans_of(offsets):
                 for text in column[a:b].to_pylist():
-                    got = [x for chunk in pieces.of(text or "") for x in chunk]
+                    got = pieces.of(text or "")
                     ids = " ".join([x[0] for x in got])
                     n_tokens.append(sum([x[1] for x in got]))
                     coded.append(hashlib.sha256(ids.encode()).hexdigest())
