@@ -17,6 +17,7 @@ WORD = r"[^\x20\x09-\x0D]+"
 #: Text handled at a time inside one Python worker, in bytes.
 CHUNK_BYTES = 4 << 20
 
+_CLEAN = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 _own_folder: list[str] = []
 
 
@@ -35,10 +36,15 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def keep(df: DataFrame, label: str) -> DataFrame:
-    """Write df to the shared folder and read it back, which cuts its lineage."""
+    """Write df to the shared folder and read it back, which cuts its lineage; its shuffle files go at once."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
+    before = spark.conf.get(_CLEAN, "false")
+    spark.conf.set(_CLEAN, "true")
+    try:
+        df.write.option("compression", "zstd").parquet(path)
+    finally:
+        spark.conf.set(_CLEAN, before)
     back = spark.read.schema(df.schema).parquet(path)
     back._kept_path = path
     return back

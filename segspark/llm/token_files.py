@@ -10,7 +10,7 @@ block holds the ids of some consecutive documents as
 
 Controls stand apart from data, so a reader finds all lengths by one table lookup over the control
 bytes and gathers the data with numpy, without a loop over ids. Blocks are rows of a Parquet table
-(binary payload, document keys, number of the first id), written by Spark's committer into
+(binary payload, document keys, part, ids ahead of it in the part), written by Spark's committer into
 ``<path>/blocks``; ``<path>/ranks`` holds the id of each rank. Any store that Spark writes will do,
 and a lost task only writes its own blocks again.
 
@@ -82,7 +82,7 @@ class Encoder:
     alone are those of its blank-led chunks. Other texts are encoded whole.
     """
 
-    MEMORY = 400_000
+    MEMORY = 1_000_000
 
     def __init__(self, path: str, kind: str):
         import os
@@ -97,19 +97,36 @@ class Encoder:
     def whole(self, texts: list[str]) -> list[bytes]:
         return [np.array(x.ids, self.kind).tobytes() for x in self.code.encode_batch_fast(texts, add_special_tokens=False)]
 
+    def learn(self, new: set[str]) -> None:
+        """Encode chunks; those of letters only, each a single match, many at a time."""
+        plain = [w for w in new if w.isalpha()]
+        for i in range(0, len(plain), 5000):
+            part = plain[i : i + 5000]
+            got = self.code.encode("".join([" " + w for w in part]), add_special_tokens=False)
+            ids, word = np.array(got.ids, self.kind), np.array(got.word_ids, np.int64)
+            if word[-1] + 1 == len(part):
+                ends = np.searchsorted(word, np.arange(len(part)), side="right") * ids.itemsize
+                raw, starts = ids.tobytes(), [0, *ends[:-1].tolist()]
+                self.seen.update(zip(part, [raw[a:b] for a, b in zip(starts, ends.tolist(), strict=True)], strict=True))
+        rest = [w for w in new if w not in self.seen and w and not w[0].isspace() and not w[-1].isspace()]
+        self.seen.update(zip(rest, self.whole([" " + w for w in rest]), strict=True))
+
     def __call__(self, texts: list[str]) -> list[bytes]:
         split = [t.split(" ") for t in texts]
-        odd = {w for w in set().union(*split) if not w or w[0].isspace() or w[-1].isspace()}
-        plain = [i for i, words in enumerate(split) if odd.isdisjoint(words)]
-        seen, out = self.seen, [b""] * len(texts)
-        new = list(set().union(*(split[i][1:] for i in plain)) - seen.keys())
-        if len(seen) + len(new) > self.MEMORY:
-            seen.clear()
-            new = list(set().union(*(split[i][1:] for i in plain)))
-        seen.update(zip(new, self.whole([" " + w for w in new]), strict=True))
-        for i, first in zip(plain, self.whole([split[i][0] for i in plain]), strict=True):
-            out[i] = first + b"".join(map(seen.__getitem__, split[i][1:]))
-        rest = sorted(set(range(len(texts))) - set(plain))
+        new = set().union(*split).difference(self.seen)
+        if len(self.seen) + len(new) > self.MEMORY:
+            self.seen.clear()
+            new = set().union(*split)
+        self.learn(new)
+        look, out, rest = self.seen.__getitem__, [b""] * len(texts), []
+        firsts = self.whole([words[0] for words in split])
+        for i, words in enumerate(split):
+            try:
+                if words[0][-1:].isspace() or not words[0] and len(words) > 1:
+                    raise KeyError(words[0])
+                out[i] = firsts[i] + b"".join(map(look, words[1:]))
+            except KeyError:
+                rest.append(i)
         for i, ids in zip(rest, self.whole([texts[i] for i in rest]), strict=True):
             out[i] = ids
         return out
@@ -172,10 +189,10 @@ def write(docs: DataFrame, key: str, tokenizer_path: str, vocabulary: int, path:
     spark.createDataFrame(pa.table({"rank": np.arange(vocabulary, dtype=np.int64), "id": ids.astype(np.int64)})).coalesce(1).write.parquet(f"{path}/ranks")
 
     def run(batches):
-        keys, held, n = [], [], 0
+        keys, held, n, ahead = [], [], 0, 0
 
         def block():
-            return pa.RecordBatch.from_arrays([pa.array([keys], pa.list_(pa.int64())), pa.array([n], pa.int64()), pa.array([pack(held)], pa.binary())], ["keys", "n", "block"])
+            return pa.RecordBatch.from_arrays([pa.array([keys], pa.list_(pa.int64())), pa.array([n], pa.int64()), pa.array([ahead], pa.int64()), pa.array([pack(held)], pa.binary())], ["keys", "n", "ahead", "block"])
 
         for batch in batches:
             for k, x in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
@@ -184,14 +201,14 @@ def write(docs: DataFrame, key: str, tokenizer_path: str, vocabulary: int, path:
                 n += len(held[-1])
                 if n >= BLOCK_IDS:
                     yield block()
-                    keys, held, n = [], [], 0
+                    keys, held, n, ahead = [], [], 0, ahead + n
         if keys:
             yield block()
 
     rows = encoded.filter("ids is not null").select(key, "_tie", "ids")
     dealt = rows.repartitionByRange(F.col(key).asc_nulls_first(), F.col("_tie")).sortWithinPartitions(F.col(key).asc_nulls_first(), "_tie", "ids")
-    blocks = dealt.select(key, "ids").mapInArrow(run, "keys array<long>, n long, block binary")
-    ordered = blocks.select(F.spark_partition_id().alias("part"), F.monotonically_increasing_id().alias("number"), "keys", "n", "block")
+    blocks = dealt.select(key, "ids").mapInArrow(run, "keys array<long>, n long, ahead long, block binary")
+    ordered = blocks.select(F.spark_partition_id().alias("part"), "keys", "n", "ahead", "block")
     ordered.write.option("compression", "none").parquet(f"{path}/blocks")
     forget(encoded)
 
@@ -200,8 +217,8 @@ def read(spark: SparkSession, path: str, key: str = "doc_id") -> DataFrame:
     """From the files: (key, start, n_tokens, ids_crc32) of each document; see ``read_ids`` for the ids."""
     ids = spark.read.parquet(f"{path}/ranks").orderBy("rank").toArrow().column("id").to_numpy().astype("<u4")
     shared = spark.sparkContext.broadcast(ids)
-    blocks = spark.read.schema("part int, number long, keys array<long>, n long, block binary").parquet(f"{path}/blocks")
-    # Starts: sums of whole parts come from the driver (a number for each part), those of blocks from a window in a part.
+    blocks = spark.read.schema("part int, keys array<long>, n long, ahead long, block binary").parquet(f"{path}/blocks")
+    # A block knows the ids before it in its part; those of the parts before come from the driver, a number for each part.
     sums = sorted((r.part, r.n) for r in blocks.groupBy("part").agg(F.sum("n").alias("n")).collect())
     before, total = {}, 0
     for part, n in sums:
@@ -218,9 +235,7 @@ def read(spark: SparkSession, path: str, key: str = "doc_id") -> DataFrame:
                 crc = [zlib.crc32(plain[a:b].tobytes()) for a, b in zip(starts, ends, strict=True)]
                 yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(starts + ahead + first.value[part]), pa.array(sizes.astype(np.int64)), pa.array(crc, pa.int64())], [key, "start", "n_tokens", "ids_crc32"])
 
-    ahead = blocks.select("part", "number", "n").withColumn("ahead", F.expr("sum(n) over (partition by part order by number rows between unbounded preceding and 1 preceding)"))
-    rows = blocks.drop("n").join(ahead.select("part", "number", F.coalesce("ahead", F.lit(0)).alias("ahead")), ["part", "number"])
-    return rows.select("part", "ahead", "keys", "block").mapInArrow(run, f"`{key}` long, start long, n_tokens long, ids_crc32 long")
+    return blocks.select("part", "ahead", "keys", "block").mapInArrow(run, f"`{key}` long, start long, n_tokens long, ids_crc32 long")
 
 
 def read_ids(spark: SparkSession, path: str, key: str = "doc_id") -> DataFrame:
