@@ -4,10 +4,10 @@
 neighbour minima and pointer jumps run as joins over edges held in the shared folder; only a count
 comes to the driver.
 
-``link`` takes rows (key, id, size, sketch): items that share a bucket key may be linked. In each
-bucket the least id is compared with all others first; what this leaves in different components is
-then compared across components only, so a group of many like copies costs rows in proportion to
-its size. Pairs must pass a bound on sizes and on sketches before the exact check.
+``link`` takes rows (key, id): items that share a bucket key may be linked. In each bucket the
+least id is compared with all others first; what this leaves in different components is then
+compared across components only, so a group of many like copies costs rows in proportion to its
+size. Pairs must pass a bound on sizes and on sketches before the exact check.
 """
 
 from __future__ import annotations
@@ -46,28 +46,39 @@ def _mark(edges: DataFrame) -> tuple:
     return tuple(edges.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("a", "b"))).first())
 
 
-def alike(size_a: Column, size_b: Column, sketch_a: Column, sketch_b: Column, share: int, bits: int) -> Column:
-    """What any pair that shares `share` percent must show: like sizes, and at most `bits` differing sketch bits."""
-    sizes = 100 * F.least(size_a, size_b) >= share * F.greatest(size_a, size_b)
-    return sizes & (F.bit_count(sketch_a.bitwiseXOR(sketch_b)) <= bits)
+def near_bits(a: Column, b: Column, bits: int) -> Column:
+    """Whether two sketches differ in at most `bits` bits."""
+    return F.bit_count(a.bitwiseXOR(b)) <= bits
 
 
-def link(rows: DataFrame, verify: Callable[[DataFrame], DataFrame], share: int, bits: int) -> DataFrame:
-    """(id, label) of every id with a verified link. verify: pairs (a, b) to those (a, b) that hold."""
-    hubs = rows.groupBy("key").agg(F.min(F.struct("id", "size", "sketch")).alias("hub"), F.count(F.lit(1)).alias("n")).filter("n > 1").select("key", "hub")
+def link(rows: DataFrame, features: DataFrame, fits: Callable, verify: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """(id, label) of every id with a verified link.
+
+    rows: (key, id); features: one row for each id; fits(a, b): what a pair must show, where a and
+    b give a feature's column by name; verify: pairs (a, b) to those (a, b) that hold.
+    """
+    names = [c for c in features.columns if c != "id"]
+
+    def sided(side: str) -> DataFrame:
+        return features.select(F.col("id").alias(f"id_{side}"), *(F.col(c).alias(f"{c}_{side}") for c in names))
+
+    def fit() -> Column:
+        return fits(lambda c: F.col(f"{c}_a"), lambda c: F.col(f"{c}_b"))
+
+    hubs = rows.groupBy("key").agg(F.min("id").alias("hub"), F.count(F.lit(1)).alias("n")).filter("n > 1").drop("n")
     shared = keep(rows.join(hubs, "key"), "buckets")
-    first = shared.filter("id <> hub.id").filter(alike(F.col("size"), F.col("hub.size"), F.col("sketch"), F.col("hub.sketch"), share, bits))
-    pairs = keep(first.select(F.col("hub.id").alias("a"), F.col("id").alias("b")).distinct(), "pairs")
+    first = shared.filter("id <> hub").select(F.col("hub").alias("id_a"), F.col("id").alias("id_b")).distinct()
+    first = first.join(sided("a"), "id_a").join(sided("b"), "id_b").filter(fit())
+    pairs = keep(first.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")), "pairs")
     edges = keep(verify(pairs), "links")
     found = keep(components(edges), "labels")
     # Buckets that still hold several components: the members apart from the hub's against all others.
-    at = shared.join(found, "id", "left").withColumn("label", F.coalesce("label", "id"))
-    hub = found.withColumnsRenamed({"id": "hub_id", "label": "hub_label"})
-    at = at.withColumn("hub_id", F.col("hub.id")).join(hub, "hub_id", "left").withColumn("hub_label", F.coalesce("hub_label", "hub_id"))
-    at = keep(at.select("key", "id", "size", "sketch", "label", "hub_label", F.col("hub_id")), "members")
-    apart = at.filter("label <> hub_label").select("key", *(F.col(c).alias(f"{c}_a") for c in ("id", "size", "sketch", "label")))
-    others = at.join(apart.select("key").distinct(), "key", "left_semi").filter("id <> hub_id").select("key", *(F.col(c).alias(f"{c}_b") for c in ("id", "size", "sketch", "label")))
-    cross = apart.join(others, (apart.key == others.key) & (F.col("label_a") != F.col("label_b")) & alike(F.col("size_a"), F.col("size_b"), F.col("sketch_a"), F.col("sketch_b"), share, bits))
+    of_hub = found.select(F.col("id").alias("hub"), F.col("label").alias("hub_label"))
+    at = shared.join(found, "id", "left").withColumn("label", F.coalesce("label", "id")).join(of_hub, "hub", "left").withColumn("hub_label", F.coalesce("hub_label", "hub"))
+    at = at.filter("id <> hub").select("key", "id", "label", (F.col("label") != F.col("hub_label")).alias("strange"))
+    strange = keep(at.filter("strange").select("key", F.col("id").alias("id_a"), F.col("label").alias("label_a")).join(sided("a"), "id_a"), "strange")
+    others = at.join(strange.select("key").distinct(), "key", "left_semi").select("key", F.col("id").alias("id_b"), F.col("label").alias("label_b")).join(sided("b"), "id_b")
+    cross = strange.join(others, (strange.key == others.key) & (F.col("label_a") != F.col("label_b")) & fit())
     rest = cross.select(F.least("id_a", "id_b").alias("a"), F.greatest("id_a", "id_b").alias("b")).distinct()
     rest = keep(rest.join(pairs, ["a", "b"], "left_anti"), "pairs")
     out = found
@@ -75,5 +86,5 @@ def link(rows: DataFrame, verify: Callable[[DataFrame], DataFrame], share: int,
         more = keep(verify(rest), "links")
         if not more.isEmpty():
             out = keep(components(edges.union(more)), "labels")
-    forget(shared, at)
+    forget(shared, strange)
     return out

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import as_long, keep, mix64, spans_of, text_bytes
-from .components import link
+from .components import link, near_bits
 
 GROUPS, ROWS = 9, 2
 SHARE = 80
@@ -143,7 +143,8 @@ def classes(docs: DataFrame, key: str = "doc_id", size: int = 5) -> DataFrame:
     # One vertex, named by the set's hash, stands for all rows with the same set.
     same = marked.filter("n_shingles > 0").groupBy("set_a").agg(F.min("id").alias("rep"), F.min("n_shingles").alias("n"), F.min("sketch").alias("sketch"), F.min("keys").alias("keys"))
     same = keep(same, "sets")
-    buckets = same.select(F.explode("keys").alias("key"), F.col("set_a").alias("id"), F.col("n").alias("size"), "sketch")
+    buckets = same.select(F.explode("keys").alias("key"), F.col("set_a").alias("id"))
+    features = same.select(F.col("set_a").alias("id"), F.col("n").alias("size"), "sketch")
 
     def verify(pairs: DataFrame) -> DataFrame:
         ends = keep(pairs.select(F.explode(F.array("a", "b")).alias("set_a")).distinct(), "ends")
@@ -153,7 +154,10 @@ def classes(docs: DataFrame, key: str = "doc_id", size: int = 5) -> DataFrame:
         common = F.size(F.array_intersect("x", "y"))
         return both.filter(100 * common >= SHARE * (F.size("x") + F.size("y") - common)).select("a", "b")
 
-    labels = keep(link(buckets, verify, SHARE, BITS), "labels")
+    def fits(a, b):
+        return (100 * F.least(a("size"), b("size")) >= SHARE * F.greatest(a("size"), b("size"))) & near_bits(a("sketch"), b("sketch"), BITS)
+
+    labels = keep(link(buckets, features, fits, verify), "labels")
     least = labels.join(same, labels.id == same.set_a).groupBy("label").agg(F.min("rep").alias("component_id"))
     found = labels.join(least, "label").select(F.col("id").alias("set_a"), "component_id")
     reps = same.select("set_a", "rep").join(found, "set_a", "left").select("set_a", F.coalesce("component_id", "rep").alias("component_id"))

@@ -6,7 +6,7 @@ from segspark import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, decontaminate, near_dedup, personal_data, ppm, quality, repeated_bytes, sharding, token_files, unigram
+from . import bpe, decontaminate, line_dedup, near_dedup, personal_data, ppm, quality, repeated_bytes, sharding, token_files, unigram
 from .common import keep, table
 
 #: Ids of the 50k byte-level vocabulary, special ones included.
@@ -28,6 +28,11 @@ def op2_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.round_trip(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
+def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return line_dedup.dedup(docs).select("doc_id", "n_lines", "n_removed", "text")
+
+
 def op4_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     path = token_files.new_path(spark)
@@ -71,6 +76,7 @@ def op10_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op1_lm_score": op1_lm_score,
     "op2_bpe_round_trip": op2_bpe_round_trip,
+    "op3_line_dedup": op3_line_dedup,
     "op4_token_files": op4_token_files,
     "op5_near_dedup": op5_near_dedup,
     "op6_decontaminate": op6_decontaminate,
