@@ -8,8 +8,9 @@ more survive, and after the last pass the groups are exactly the repeated window
    least fingerprint, leftmost first. Equal windows have equal anchors at equal offsets. Consecutive
    windows with the same anchor travel as one row (a block), some sixty windows at a time.
 2. The second digit is all bytes of the block. Blocks that agree repeat as a whole.
-3. Where different blocks share an anchor, their windows go on singly, by offset and the first half
-   of their bytes, then by the second half.
+3. Where different blocks share an anchor, their windows are told apart by offset and the first
+   half of their bytes, then by the second half: beside each other in a task where an anchor has at
+   most ``FEW`` different blocks, else by two exchanges of single windows.
 
 Digits are 64-bit fingerprints of the bytes (block and windows: two of them). Which fingerprints
 survive a pass reaches the next scan of the texts as a bitmap of fixed size; a full bitmap costs
@@ -34,6 +35,8 @@ DEPTH, GRAM = 200, 40
 PIECE = 2 << 20
 PLACE_BITS = 26
 SLOTS = 1 << 25
+#: Anchors with more different blocks than this have their windows exchanged singly.
+FEW = 64
 #: Two odd bases of the rolling fingerprints.
 BASES = (0x9E3779B97F4A7C15, 0xD1342543DE82EF95)
 
@@ -176,39 +179,93 @@ def repeated(docs: DataFrame) -> DataFrame:
     found = keep(docs.select("id", "mark", "text").mapInArrow(candidates, "id long, mark long, gram long, one long, two long, start long, n int, lead int"), "blocks")
     kinds = keep(found.groupBy("gram", "one", "two").agg(F.count(F.lit(1)).alias("times")), "block-kinds")
     whole = found.join(kinds.filter("times > 1").select("one", "two"), ["one", "two"], "left_semi")
-    mixed = kinds.groupBy("gram").agg(F.count(F.lit(1)).alias("kinds")).filter("kinds > 1").select("gram")
-    open_ = keep(kinds.join(mixed, "gram", "left_semi").select("gram", "one", "two", "times"), "open-blocks")
+    # Anchors with different blocks, one of them single at least: these blocks go on with their bytes.
+    mixed = kinds.groupBy("gram").agg(F.count(F.lit(1)).alias("kinds"), F.min("times").alias("least")).filter("kinds > 1 and least = 1").select("gram", "kinds")
+    open_ = keep(kinds.join(mixed, "gram"), "open-kinds")
     second = spark.sparkContext.broadcast(bitmap(open_, "one"))
 
-    def windows(batches):
+    def bodies(batches):
         for _, blocks in each_piece(batches):
             chosen = np.flatnonzero(has(first.value, blocks.gram))
             one, two = blocks.digits(chosen)
-            keep_ = has(second.value, one)
-            chosen, one, two = chosen[keep_], one[keep_], two[keep_]
+            likely = has(second.value, one)
+            chosen, one, two = chosen[likely], one[likely], two[likely]
             _, once = np.unique(one, return_index=True)
             chosen, one, two = chosen[once], one[once], two[once]
-            n = blocks.n[chosen]
-            step = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
-            at, each = np.repeat(blocks.begin[chosen], n) + step, np.repeat(np.arange(len(chosen)), n)
-            head, tail = blocks.one.of(at, at + DEPTH // 2), blocks.one.of(at + DEPTH // 2, at + DEPTH)
-            yield pa.RecordBatch.from_arrays([pa.array(as_long(blocks.gram[chosen][each])), pa.array((blocks.lead[chosen][each] - step).astype(np.int32)), pa.array(as_long(head)), pa.array(as_long(tail)), pa.array(as_long(one[each])), pa.array(as_long(two[each]))], ["gram", "lead", "head", "tail", "one", "two"])
-
-    cut = docs.select("text").mapInArrow(windows, "gram long, lead int, head long, tail long, one long, two long").distinct()
-    third = keep(cut.join(open_.select("gram", "one", "two"), ["gram", "one", "two"], "left_semi"), "windows")
-    halves = third.groupBy("gram", "lead", "head").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").drop("c")
-    fourth = third.join(halves, ["gram", "lead", "head"], "left_semi")
-    equal = fourth.groupBy("gram", "lead", "head", "tail").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("gram", "lead", "head", "tail")
-    same = third.join(equal, ["gram", "lead", "head", "tail"], "left_semi").select("one", "two", F.col("lead").alias("hit"))
-    single = same.join(open_.filter("times = 1").select("one", "two"), ["one", "two"], "left_semi")
-    begin = F.col("start") + F.col("lead") - F.col("hit")
-    parts = found.join(single, ["one", "two"]).select("id", "mark", begin.alias("start"), (begin + DEPTH).alias("stop"))
+            raw = [blocks.data[a : a + n + DEPTH - 1].tobytes() for a, n in zip(blocks.begin[chosen].tolist(), blocks.n[chosen].tolist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([pa.array(as_long(blocks.gram[chosen])), pa.array(as_long(one)), pa.array(as_long(two)), pa.array(blocks.lead[chosen].astype(np.int32)), pa.array(raw, pa.binary())], ["gram", "one", "two", "lead", "body"])
+
+    cut = docs.select("text").mapInArrow(bodies, "gram long, one long, two long, lead int, body binary")
+    cut = cut.groupBy("gram", "one", "two").agg(F.first("lead").alias("lead"), F.first("body").alias("body"))
+    cut = keep(cut.join(open_, ["gram", "one", "two"]), "open-blocks")
+    few = cut.filter(F.col("kinds") <= FEW).select("gram", "one", "two", "lead", "body", "times")
+    near = few.repartition("gram").sortWithinPartitions("gram").mapInArrow(compare, RUNS)
+    many = cut.filter(F.col("kinds") > FEW).select("gram", "one", "two", "lead", "body", "times").mapInArrow(single_windows, "key long, tail long, one long, two long, step int, single boolean")
+    many = keep(many, "open-windows")
+    halves = many.groupBy("key").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").drop("c")
+    equal = many.join(halves, "key", "left_semi").groupBy("key", "tail").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").drop("c")
+    hits = many.filter("single").join(equal, ["key", "tail"], "left_semi").select("one", "two", F.col("step").alias("low"), F.col("step").alias("high"))
+    parts = found.join(near.union(hits), ["one", "two"]).select("id", "mark", (F.col("start") + F.col("low")).alias("start"), (F.col("start") + F.col("high") + DEPTH).alias("stop"))
     ranges = whole.select("id", "mark", "start", (F.col("start") + F.col("n") + DEPTH - 1).alias("stop")).union(parts)
     ranges = keep(ranges, "ranges")
-    forget(found, kinds, open_, third)
+    forget(found, kinds, open_, cut, many)
     return ranges
 
 
+RUNS = "one long, two long, low int, high int"
+
+
+def windows_of(bodies: pa.Array, gram: np.ndarray, lead: np.ndarray):
+    """(block, step, first digit, second digit) of every window of the blocks with these bytes."""
+    data, offsets = text_bytes(bodies)
+    prints = Prints(data, BASES[0])
+    n = np.diff(offsets) - DEPTH + 1
+    block = np.repeat(np.arange(len(n)), n)
+    step = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
+    at = offsets[:-1][block] + step
+    place = mix64(gram[block] + (lead[block] - step).astype(np.uint64))
+    return block, step, mix64(prints.of(at, at + DEPTH // 2) ^ place), prints.of(at + DEPTH // 2, at + DEPTH)
+
+
+def single_windows(batches):
+    for batch in batches:
+        gram, one, two, lead = (batch.column(i).to_numpy() for i in range(4))
+        block, step, key, tail = windows_of(batch.column(4), gram.view(np.uint64), lead.astype(np.int64))
+        single = batch.column(5).to_numpy() == 1
+        for i in range(0, len(block), 200_000):
+            b = block[i : i + 200_000]
+            yield pa.RecordBatch.from_arrays([pa.array(as_long(key[i : i + 200_000])), pa.array(as_long(tail[i : i + 200_000])), pa.array(one[b]), pa.array(two[b]), pa.array(step[i : i + 200_000].astype(np.int32)), pa.array(single[b])], ["key", "tail", "one", "two", "step", "single"])
+
+
+def compare(batches):
+    """Rows in order of gram, whole groups small: runs of windows of single blocks that another block of the group has too."""
+    held = None
+    for batch in batches:
+        table = pa.Table.from_batches([batch]) if held is None else pa.concat_tables([held, pa.Table.from_batches([batch])])
+        gram = table.column(0).to_numpy()
+        last = int(np.searchsorted(gram, gram[-1])) if len(gram) else 0
+        held = table.slice(last)
+        if last:
+            yield from _runs(table.slice(0, last))
+    if held is not None and held.num_rows:
+        yield from _runs(held)
+
+
+def _runs(table: pa.Table):
+    gram, one, two, lead, times = (table.column(i).to_numpy() for i in (0, 1, 2, 3, 5))
+    block, step, key, tail = windows_of(table.column(4), gram.view(np.uint64), lead.astype(np.int64))
+    order = np.lexsort((tail, key))
+    same = (key[order][1:] == key[order][:-1]) & (tail[order][1:] == tail[order][:-1])
+    hit = np.zeros(len(key), bool)
+    hit[order[1:][same]] = hit[order[:-1][same]] = True
+    hit &= times[block] == 1
+    at = np.flatnonzero(hit)
+    first = np.flatnonzero(np.r_[True, (np.diff(at) > 1) | (np.diff(block[at]) > 0)]) if len(at) else np.zeros(0, np.int64)
+    stop = np.r_[first[1:], len(at)] - 1 if len(at) else first
+    b = block[at[first]]
+    yield pa.RecordBatch.from_arrays([pa.array(one[b]), pa.array(two[b]), pa.array(step[at[first]].astype(np.int32)), pa.array(step[at[stop]].astype(np.int32))], ["one", "two", "low", "high"])
+
+
 def strip(docs: DataFrame, key: str = "doc_id") -> DataFrame:
     """(key, n_bytes, n_removed, n_spans, kept) for each row of docs; kept: the remaining bytes (binary)."""
     rows = docs.select(F.col(key).alias("id"), F.coalesce("text", F.lit("")).alias("text"))
