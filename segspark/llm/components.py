@@ -51,36 +51,55 @@ def near_bits(a: Column, b: Column, bits: int) -> Column:
     return F.bit_count(a.bitwiseXOR(b)) <= bits
 
 
-def link(rows: DataFrame, features: DataFrame, fits: Callable, verify: Callable[[DataFrame], DataFrame]) -> DataFrame:
+def link(rows: DataFrame, features: DataFrame, fits: Callable, verify: Callable[[DataFrame], DataFrame], start: int = 3, once: Callable | None = None) -> DataFrame:
     """(id, label) of every id with a verified link.
 
-    rows: (key, id); features: one row for each id; fits(a, b): what a pair must show, where a and
-    b give a feature's column by name; verify: pairs (a, b) to those (a, b) that hold.
+    rows: (key, t, id), t the number of the key's table; features: one row for each id; fits(a, b):
+    what a pair must show, where a and b give a feature's column by name; verify: pairs (a, b) to
+    those (a, b) that hold; once(a, b, t): true in exactly one of the tables that a pair shares.
+
+    The first ``start`` tables alone are linked before the others, so that a large group of like
+    copies is one component by the time all tables are looked at.
     """
     names = [c for c in features.columns if c != "id"]
 
     def sided(side: str) -> DataFrame:
         return features.select(F.col("id").alias(f"id_{side}"), *(F.col(c).alias(f"{c}_{side}") for c in names))
 
-    def fit() -> Column:
-        return fits(lambda c: F.col(f"{c}_a"), lambda c: F.col(f"{c}_b"))
+    def of(side: str) -> Callable[[str], Column]:
+        return lambda c: F.col(f"{c}_{side}")
+
+    def to_hubs(tables: DataFrame) -> DataFrame:
+        hubs = tables.groupBy("key").agg(F.min("id").alias("hub"), F.count(F.lit(1)).alias("n")).filter("n > 1").drop("n")
+        return tables.join(hubs, "key").filter("id <> hub")
+
+    def checked(pairs: DataFrame) -> DataFrame:
+        likely = pairs.join(sided("a"), "id_a").join(sided("b"), "id_b").filter(fits(of("a"), of("b")))
+        likely = keep(likely.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")), "pairs")
+        return keep(verify(likely), "links")
 
-    hubs = rows.groupBy("key").agg(F.min("id").alias("hub"), F.count(F.lit(1)).alias("n")).filter("n > 1").drop("n")
-    shared = keep(rows.join(hubs, "key"), "buckets")
-    first = shared.filter("id <> hub").select(F.col("hub").alias("id_a"), F.col("id").alias("id_b")).distinct()
-    first = first.join(sided("a"), "id_a").join(sided("b"), "id_b").filter(fit())
-    pairs = keep(first.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")), "pairs")
-    edges = keep(verify(pairs), "links")
+    def ends(pairs: DataFrame) -> DataFrame:
+        return pairs.select(F.col("hub").alias("id_a"), F.col("id").alias("id_b")).distinct()
+
+    def labelled(pairs: DataFrame, labels: DataFrame) -> DataFrame:
+        of_hub = labels.select(F.col("id").alias("hub"), F.col("label").alias("hub_label"))
+        both = pairs.join(labels, "id", "left").join(of_hub, "hub", "left")
+        return both.withColumn("label", F.coalesce("label", "id")).withColumn("hub_label", F.coalesce("hub_label", "hub"))
+
+    edges = checked(ends(to_hubs(rows.filter(F.col("t") < start))))
+    found = keep(components(edges), "labels")
+    shared = keep(to_hubs(rows), "buckets")
+    edges = keep(edges.union(checked(ends(labelled(shared, found).filter("label <> hub_label")))), "links")
     found = keep(components(edges), "labels")
     # Buckets that still hold several components: the members apart from the hub's against all others.
-    of_hub = found.select(F.col("id").alias("hub"), F.col("label").alias("hub_label"))
-    at = shared.join(found, "id", "left").withColumn("label", F.coalesce("label", "id")).join(of_hub, "hub", "left").withColumn("hub_label", F.coalesce("hub_label", "hub"))
-    at = at.filter("id <> hub").select("key", "id", "label", (F.col("label") != F.col("hub_label")).alias("strange"))
-    strange = keep(at.filter("strange").select("key", F.col("id").alias("id_a"), F.col("label").alias("label_a")).join(sided("a"), "id_a"), "strange")
+    at = labelled(shared, found).select("key", "t", "id", "label", (F.col("label") != F.col("hub_label")).alias("strange"))
+    strange = keep(at.filter("strange").select("key", "t", F.col("id").alias("id_a"), F.col("label").alias("label_a")).join(sided("a"), "id_a"), "strange")
     others = at.join(strange.select("key").distinct(), "key", "left_semi").select("key", F.col("id").alias("id_b"), F.col("label").alias("label_b")).join(sided("b"), "id_b")
-    cross = strange.join(others, (strange.key == others.key) & (F.col("label_a") != F.col("label_b")) & fit())
-    rest = cross.select(F.least("id_a", "id_b").alias("a"), F.greatest("id_a", "id_b").alias("b")).distinct()
-    rest = keep(rest.join(pairs, ["a", "b"], "left_anti"), "pairs")
+    fit = fits(of("a"), of("b"))
+    if once is not None:
+        fit = fit & once(of("a"), of("b"), F.col("t"))
+    cross = strange.join(others, (strange.key == others.key) & (F.col("label_a") != F.col("label_b")) & fit)
+    rest = keep(cross.select(F.least("id_a", "id_b").alias("a"), F.greatest("id_a", "id_b").alias("b")).distinct(), "pairs")
     out = found
     if not rest.isEmpty():
         more = keep(verify(rest), "links")

@@ -22,12 +22,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import as_long, keep, mix64, spans_of, text_bytes
-from .components import link, near_bits
+from .components import link
 
 GROUPS, ROWS = 9, 2
 SHARE = 80
-#: Bits in which the sketches of a pair at the threshold differ: 64 * 0.1 expected; this is 4.8 deviations more.
-BITS = 18
+#: Bits of 128 in which the sketches of a pair at the threshold may differ: 12.8 are expected; this is 4.8 deviations more.
+BITS = 29
 _STEP = np.uint64(0x9E3779B97F4A7C15)
 MEMORY = 400_000
 #: Bits of the map that narrows down a scan to wanted ids.
@@ -84,18 +84,18 @@ def identity(values: np.ndarray) -> tuple[int, int]:
 
 
 def signed(docs: DataFrame, key: str, size: int) -> DataFrame:
-    """(key, n_shingles, set_a, set_b, keys, sketch): set_a and set_b identify the set; keys of all tables."""
+    """(id, n_shingles, set_a, set_b, keys, parts, sketch0, sketch1): set_a and set_b identify the set; keys of all tables, and the groups they combine."""
 
     def run(batches):
-        seeds = constants(2 * GROUPS * ROWS + 64)
+        seeds = constants(2 * GROUPS * ROWS + 128)
         tables = mix64(np.arange(GROUPS * GROUPS, dtype=np.uint64) + np.uint64(77)).reshape(GROUPS, GROUPS)
         odd = np.arange(1, 2 * ROWS, 2, dtype=np.uint64)
         for batch, sets in each_set(batches, size):
-            n, a, b, keys, sketches = [], [], [], [], []
+            n, a, b, keys, parts, sketches = [], [], [], [], [], []
             for values in sets:
                 n.append(len(values))
                 if not len(values):
-                    a.append(None), b.append(None), keys.append(None), sketches.append(None)
+                    a.append(None), b.append(None), keys.append(None), parts.append(None), sketches.append((None, None))
                     continue
                 one, two = identity(values)
                 a.append(one), b.append(two)
@@ -103,10 +103,11 @@ def signed(docs: DataFrame, key: str, size: int) -> DataFrame:
                 groups = mix64(low[: 2 * GROUPS * ROWS].reshape(2 * GROUPS, ROWS) * odd).sum(1, dtype=np.uint64)
                 keys.append(as_long(mix64((groups[:GROUPS, None] * _STEP + groups[None, GROUPS:]) ^ tables)).reshape(-1))
                 bits = (mix64(low[2 * GROUPS * ROWS :]) & np.uint64(1)).astype(np.uint8)
-                sketches.append(int(np.packbits(bits, bitorder="little").view(np.int64)[0]))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(keys, pa.list_(pa.int64())), pa.array(sketches, pa.int64())], ["id", "n_shingles", "set_a", "set_b", "keys", "sketch"])
+                parts.append(groups.astype(np.uint32).view(np.int32))
+                sketches.append(np.packbits(bits, bitorder="little").view(np.int64).tolist())
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(keys, pa.list_(pa.int64())), pa.array(parts, pa.list_(pa.int32())), *(pa.array(x, pa.int64()) for x in (zip(*sketches, strict=True) if sketches else ((), ())))], ["id", "n_shingles", "set_a", "set_b", "keys", "parts", "sketch0", "sketch1"])
 
-    return docs.select(F.col(key).cast("long").alias("id"), "text").mapInArrow(run, "id long, n_shingles long, set_a long, set_b long, keys array<long>, sketch long")
+    return docs.select(F.col(key).cast("long").alias("id"), "text").mapInArrow(run, "id long, n_shingles long, set_a long, set_b long, keys array<long>, parts array<int>, sketch0 long, sketch1 long")
 
 
 def sets_of(docs: DataFrame, size: int, wanted: DataFrame) -> DataFrame:
@@ -141,10 +142,14 @@ def classes(docs: DataFrame, key: str = "doc_id", size: int = 5) -> DataFrame:
     rows = docs.select(F.col(key).cast("long").alias("id"), "text")
     marked = keep(signed(docs, key, size), "signed")
     # One vertex, named by the set's hash, stands for all rows with the same set.
-    same = marked.filter("n_shingles > 0").groupBy("set_a").agg(F.min("id").alias("rep"), F.min("n_shingles").alias("n"), F.min("sketch").alias("sketch"), F.min("keys").alias("keys"))
+    same = marked.filter("n_shingles > 0").groupBy("set_a").agg(F.min("id").alias("rep"), F.min("n_shingles").alias("n"), F.min("sketch0").alias("sketch0"), F.min("sketch1").alias("sketch1"), F.min("keys").alias("keys"), F.min("parts").alias("parts"))
     same = keep(same, "sets")
-    buckets = same.select(F.explode("keys").alias("key"), F.col("set_a").alias("id"))
-    features = same.select(F.col("set_a").alias("id"), F.col("n").alias("size"), "sketch")
+    # Tables on the diagonal come first: no two of them have a group in common.
+    order = [i * GROUPS + (i + d) % GROUPS for d in range(GROUPS) for i in range(GROUPS)]
+    tables = F.array(*(F.struct(F.lit(t).alias("t"), F.col("keys")[i].alias("key")) for t, i in enumerate(order)))
+    buckets = same.select(F.explode(tables).alias("at"), F.col("set_a").alias("id")).select("at.key", "at.t", "id")
+    groups = [F.col("parts")[i].alias(f"g{i}") for i in range(2 * GROUPS)]
+    features = same.select(F.col("set_a").alias("id"), F.col("n").alias("size"), "sketch0", "sketch1", *groups)
 
     def verify(pairs: DataFrame) -> DataFrame:
         ends = keep(pairs.select(F.explode(F.array("a", "b")).alias("set_a")).distinct(), "ends")
@@ -155,9 +160,18 @@ def classes(docs: DataFrame, key: str = "doc_id", size: int = 5) -> DataFrame:
         return both.filter(100 * common >= SHARE * (F.size("x") + F.size("y") - common)).select("a", "b")
 
     def fits(a, b):
-        return (100 * F.least(a("size"), b("size")) >= SHARE * F.greatest(a("size"), b("size"))) & near_bits(a("sketch"), b("sketch"), BITS)
+        differing = F.bit_count(a("sketch0").bitwiseXOR(b("sketch0"))) + F.bit_count(a("sketch1").bitwiseXOR(b("sketch1")))
+        return (100 * F.least(a("size"), b("size")) >= SHARE * F.greatest(a("size"), b("size"))) & (differing <= BITS)
 
-    labels = keep(link(buckets, features, fits, verify), "labels")
+    def once(a, b, t):
+        # The first group of each collection that the two have in common names their table.
+        def first(groups):
+            return F.coalesce(*(F.when(a(f"g{g}") == b(f"g{g}"), F.lit(g % GROUPS)) for g in groups), F.lit(0))
+
+        one, two = first(range(GROUPS)), first(range(GROUPS, 2 * GROUPS))
+        return ((two - one + GROUPS) % GROUPS) * GROUPS + one == t
+
+    labels = keep(link(buckets, features, fits, verify, once=once), "labels")
     least = labels.join(same, labels.id == same.set_a).groupBy("label").agg(F.min("rep").alias("component_id"))
     found = labels.join(least, "label").select(F.col("id").alias("set_a"), "component_id")
     reps = same.select("set_a", "rep").join(found, "set_a", "left").select("set_a", F.coalesce("component_id", "rep").alias("component_id"))
