@@ -1,15 +1,60 @@
-"""The corpus pipeline: each stage works on all that the one before it kept."""
+"""The corpus pipeline: quality rules, line dedup, near-duplicate documents, decontamination, encoding.
+
+Each stage takes all rows that the one before it kept and returns them with the columns of
+documents; the last adds the ids. Decisions take effect: documents that the quality rules reject
+go, repeated lines leave their texts (a document that loses all of its lines goes with them), one
+document of each group of near copies stays (the one with the least id), documents that hold a
+benchmark item go, and what is left is encoded and checked by decoding.
+"""
 
 from __future__ import annotations
 
+from segspark import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from segspark.llm import bpe, decontaminate, line_dedup, near_dedup, quality
+from segspark.llm.common import keep, table
+
+
+def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    fine = quality.judge(docs.select("doc_id", "lang", "source", "text")).filter("kept").select(F.col("doc_id").alias("_id")).distinct()
+    return docs.join(fine, docs.doc_id.eqNullSafe(F.col("_id")), "left_semi")
+
+
+def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    done = line_dedup.dedup(docs)
+    left = done.filter("n_removed = 0 or n_removed < n_lines").withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
+    return left.select(*docs.columns)
+
+
+def dedup_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    gone = near_dedup.classes(docs, "doc_id", size=5).filter("not kept").select(F.col("doc_id").alias("_id")).distinct()
+    return docs.join(gone, docs.doc_id.eqNullSafe(F.col("_id")), "left_anti")
+
+
+def drop_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    found = decontaminate.matches(docs, table(spark, sf_dir, "benchmark"))
+    return found.filter(F.size("leaks") == 0).drop("leaks")
+
+
+def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return bpe.round_trip(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
+
 
-STAGES: list = []
+STAGES = [
+    ("quality rules", quality_rules),
+    ("line dedup", dedup_lines),
+    ("near-duplicate documents", dedup_documents),
+    ("benchmark decontamination", drop_leaks),
+    ("byte-level BPE", encode),
+]
+#: Neither the sketches' limits nor the merges can be put in SQL.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for _, stage in STAGES:
-        docs = stage(spark, docs, sf_dir)
-    return docs
+    docs = table(spark, sf_dir, "documents")
+    for name, stage in STAGES[:-1]:
+        docs = keep(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+    return STAGES[-1][1](spark, docs, sf_dir)
