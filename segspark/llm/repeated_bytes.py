@@ -9,8 +9,8 @@ more survive, and after the last pass the groups are exactly the repeated window
    windows with the same anchor travel as one row (a block), some sixty windows at a time.
 2. The second digit is all bytes of the block. Blocks that agree repeat as a whole.
 3. Where different blocks share an anchor, their windows are told apart by offset and the first
-   half of their bytes, then by the second half: beside each other in a task where an anchor has at
-   most ``FEW`` different blocks, else by two exchanges of single windows.
+   half of their bytes, then by the second half: beside each other in a task, about ``FEW`` blocks
+   of an anchor at a time, and by two exchanges of what is different in those parts.
 
 Digits are 64-bit fingerprints of the bytes (block and windows: two of them). Which fingerprints
 survive a pass reaches the next scan of the texts as a bitmap of fixed size; a full bitmap costs
@@ -35,7 +35,7 @@ DEPTH, GRAM = 200, 40
 PIECE = 2 << 20
 PLACE_BITS = 26
 SLOTS = 1 << 25
-#: Anchors with more different blocks than this have their windows exchanged singly.
+#: Different blocks of an anchor that are compared in a task; the windows of more are exchanged.
 FEW = 64
 #: Two odd bases of the rolling fingerprints.
 BASES = (0x9E3779B97F4A7C15, 0xD1342543DE82EF95)
@@ -198,10 +198,12 @@ def repeated(docs: DataFrame) -> DataFrame:
     cut = docs.select("text").mapInArrow(bodies, "gram long, one long, two long, lead int, body binary")
     cut = cut.groupBy("gram", "one", "two").agg(F.first("lead").alias("lead"), F.first("body").alias("body"))
     cut = keep(cut.join(open_, ["gram", "one", "two"]), "open-blocks")
-    few = cut.filter(F.col("kinds") <= FEW).select("gram", "one", "two", "lead", "body", "times")
-    near = few.repartition("gram").sortWithinPartitions("gram").mapInArrow(compare, RUNS)
-    many = cut.filter(F.col("kinds") > FEW).select("gram", "one", "two", "lead", "body", "times").mapInArrow(single_windows, "key long, tail long, one long, two long, step int, single boolean")
-    many = keep(many, "open-windows")
+    # An anchor's blocks are compared in a task, about FEW at a time; of more, the parts' different windows meet by exchange.
+    part = F.pmod(F.xxhash64("one"), F.ceil(F.col("kinds") / FEW))
+    dealt = cut.withColumn("part", F.xxhash64("gram", part)).select("part", "gram", "one", "two", "lead", "body", "times", "kinds")
+    near = dealt.repartition("part").sortWithinPartitions("part", "gram").mapInArrow(lambda x: grouped(x, runs), RUNS)
+    large = dealt.filter(F.col("kinds") > FEW).repartition("part").sortWithinPartitions("part", "gram")
+    many = keep(large.mapInArrow(lambda x: grouped(x, different), WINDOWS), "open-windows")
     halves = many.groupBy("key").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").drop("c")
     equal = many.join(halves, "key", "left_semi").groupBy("key", "tail").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").drop("c")
     hits = many.filter("single").join(equal, ["key", "tail"], "left_semi").select("one", "two", F.col("step").alias("low"), F.col("step").alias("high"))
@@ -227,43 +229,53 @@ def windows_of(bodies: pa.Array, gram: np.ndarray, lead: np.ndarray):
     return block, step, mix64(prints.of(at, at + DEPTH // 2) ^ place), prints.of(at + DEPTH // 2, at + DEPTH)
 
 
-def single_windows(batches):
-    for batch in batches:
-        gram, one, two, lead = (batch.column(i).to_numpy() for i in range(4))
-        block, step, key, tail = windows_of(batch.column(4), gram.view(np.uint64), lead.astype(np.int64))
-        single = batch.column(5).to_numpy() == 1
-        for i in range(0, len(block), 200_000):
-            b = block[i : i + 200_000]
-            yield pa.RecordBatch.from_arrays([pa.array(as_long(key[i : i + 200_000])), pa.array(as_long(tail[i : i + 200_000])), pa.array(one[b]), pa.array(two[b]), pa.array(step[i : i + 200_000].astype(np.int32)), pa.array(single[b])], ["key", "tail", "one", "two", "step", "single"])
-
-
-def compare(batches):
-    """Rows in order of gram, whole groups small: runs of windows of single blocks that another block of the group has too."""
+def grouped(batches, work):
+    """work over whole parts of rows that come in order of part; parts are small."""
     held = None
     for batch in batches:
         table = pa.Table.from_batches([batch]) if held is None else pa.concat_tables([held, pa.Table.from_batches([batch])])
-        gram = table.column(0).to_numpy()
-        last = int(np.searchsorted(gram, gram[-1])) if len(gram) else 0
+        part = table.column(0).to_numpy()
+        last = int(np.searchsorted(part, part[-1])) if len(part) else 0
         held = table.slice(last)
         if last:
-            yield from _runs(table.slice(0, last))
+            yield work(table.slice(0, last))
     if held is not None and held.num_rows:
-        yield from _runs(held)
+        yield work(held)
 
 
-def _runs(table: pa.Table):
-    gram, one, two, lead, times = (table.column(i).to_numpy() for i in (0, 1, 2, 3, 5))
-    block, step, key, tail = windows_of(table.column(4), gram.view(np.uint64), lead.astype(np.int64))
-    order = np.lexsort((tail, key))
-    same = (key[order][1:] == key[order][:-1]) & (tail[order][1:] == tail[order][:-1])
+def _sorted_windows(table: pa.Table):
+    """Windows of all blocks in order of part and digits, and which ones equal the one before."""
+    part, gram, lead = (table.column(i).to_numpy() for i in (0, 1, 4))
+    block, step, key, tail = windows_of(table.column(5), gram.view(np.uint64), lead.astype(np.int64))
+    mixed = mix64(key ^ part.view(np.uint64)[block])
+    order = np.lexsort((tail, mixed))
+    same = (mixed[order][1:] == mixed[order][:-1]) & (tail[order][1:] == tail[order][:-1])
     hit = np.zeros(len(key), bool)
-    hit[order[1:][same]] = hit[order[:-1][same]] = True
-    hit &= times[block] == 1
-    at = np.flatnonzero(hit)
+    hit[order[1:][same]] = True
+    hit[order[:-1][same]] = True
+    return block, step, key, tail, hit, order[np.r_[True, ~same]] if len(order) else order
+
+
+def runs(table: pa.Table) -> pa.RecordBatch:
+    """Runs of windows of single blocks that another block of the part has too."""
+    one, two, times = (table.column(i).to_numpy() for i in (2, 3, 6))
+    block, step, _, _, hit, _ = _sorted_windows(table)
+    at = np.flatnonzero(hit & (times[block] == 1))
     first = np.flatnonzero(np.r_[True, (np.diff(at) > 1) | (np.diff(block[at]) > 0)]) if len(at) else np.zeros(0, np.int64)
     stop = np.r_[first[1:], len(at)] - 1 if len(at) else first
     b = block[at[first]]
-    yield pa.RecordBatch.from_arrays([pa.array(one[b]), pa.array(two[b]), pa.array(step[at[first]].astype(np.int32)), pa.array(step[at[stop]].astype(np.int32))], ["one", "two", "low", "high"])
+    return pa.RecordBatch.from_arrays([pa.array(one[b]), pa.array(two[b]), pa.array(step[at[first]].astype(np.int32)), pa.array(step[at[stop]].astype(np.int32))], ["one", "two", "low", "high"])
+
+
+WINDOWS = "key long, tail long, one long, two long, step int, single boolean"
+
+
+def different(table: pa.Table) -> pa.RecordBatch:
+    """Each different window of the part once; single where it stands in one single block only."""
+    one, two, times = (table.column(i).to_numpy() for i in (2, 3, 6))
+    block, step, key, tail, hit, once = _sorted_windows(table)
+    b = block[once]
+    return pa.RecordBatch.from_arrays([pa.array(as_long(key[once])), pa.array(as_long(tail[once])), pa.array(one[b]), pa.array(two[b]), pa.array(step[once].astype(np.int32)), pa.array(~hit[once] & (times[b] == 1))], ["key", "tail", "one", "two", "step", "single"])
 
 
 def strip(docs: DataFrame, key: str = "doc_id") -> DataFrame:
