@@ -4,10 +4,11 @@
 neighbour minima and pointer jumps run as joins over edges held in the shared folder; only a count
 comes to the driver.
 
-``link`` takes rows (key, id): items that share a bucket key may be linked. In each bucket the
-least id is compared with all others first; what this leaves in different components is then
-compared across components only, so a group of many like copies costs rows in proportion to its
-size. Pairs must pass a bound on sizes and on sketches before the exact check.
+``link`` takes rows (key, t, id): items that share a bucket key may be linked. In each bucket the
+member that meets most others over all tables is compared with the rest first; what this leaves in
+different components is then compared across components only, so a group of many like copies costs
+rows in proportion to its size. Pairs must pass a bound on sizes and on sketches before the exact
+check.
 """
 
 from __future__ import annotations
@@ -69,10 +70,6 @@ def link(rows: DataFrame, features: DataFrame, fits: Callable, verify: Callable[
     def of(side: str) -> Callable[[str], Column]:
         return lambda c: F.col(f"{c}_{side}")
 
-    def to_hubs(tables: DataFrame) -> DataFrame:
-        hubs = tables.groupBy("key").agg(F.min("id").alias("hub"), F.count(F.lit(1)).alias("n")).filter("n > 1").drop("n")
-        return tables.join(hubs, "key").filter("id <> hub")
-
     def checked(pairs: DataFrame) -> DataFrame:
         likely = pairs.join(sided("a"), "id_a").join(sided("b"), "id_b").filter(fits(of("a"), of("b")))
         likely = keep(likely.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")), "pairs")
@@ -86,9 +83,15 @@ def link(rows: DataFrame, features: DataFrame, fits: Callable, verify: Callable[
         both = pairs.join(labels, "id", "left").join(of_hub, "hub", "left")
         return both.withColumn("label", F.coalesce("label", "id")).withColumn("hub_label", F.coalesce("hub_label", "hub"))
 
-    edges = checked(ends(to_hubs(rows.filter(F.col("t") < start))))
+    several = rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
+    held = keep(rows.join(several, "key"), "buckets")
+    # A bucket's hub is the member that meets most others over all tables: the likeliest centre of a group of copies.
+    met = held.groupBy("id").agg(F.sum("n").alias("met"))
+    hubs = held.join(met, "id").groupBy("key").agg(F.max(F.struct("met", "id")).alias("hub")).select("key", F.col("hub.id").alias("hub"))
+    shared = keep(held.drop("n").join(hubs, "key").filter("id <> hub"), "buckets")
+    forget(held)
+    edges = checked(ends(shared.filter(F.col("t") < start)))
     found = keep(components(edges), "labels")
-    shared = keep(to_hubs(rows), "buckets")
     edges = keep(edges.union(checked(ends(labelled(shared, found).filter("label <> hub_label")))), "links")
     found = keep(components(edges), "labels")
     # Buckets that still hold several components: the members apart from the hub's against all others.
