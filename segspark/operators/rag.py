@@ -16,7 +16,7 @@ def text_vectors(texts: DataFrame, key: str, codebook: DataFrame) -> DataFrame:
     flat = texts.select(F.col(key).alias("doc_id"), F.lit(1).alias("idx"), "text")
     raw = sentence_vectors(flat, codebook)
     norm = F.sqrt(F.aggregate("v", F.lit(0.0), lambda s, x: s + x * x))
-    return raw.withColumn("norm", norm).filter("norm > 0").select(F.col("doc_id").alias(key), F.transform("v", lambda x: F.round(x / F.col("norm"), 6)).alias("v"))
+    return raw.withColumn("norm", norm).filter("norm > 0").select(F.col("doc_id").alias(key), F.transform("v", lambda x: F.round(x / F.col("norm") + 1e-10, 6)).alias("v"))
 
 
 def dot(a: Column, b: Column) -> Column:
@@ -49,7 +49,7 @@ def top_chunk(queries: DataFrame, chunks: DataFrame, k: int = 1) -> DataFrame:
             for frame in frames:
                 if not len(frame) or not ids:
                     continue
-                sims = np.round(q @ np.stack(frame.v.to_list()).T, 5)
+                sims = np.round(q @ np.stack(frame.v.to_list()).T + 1e-10, 5)
                 chunk = frame.chunk.to_numpy()
                 for i, row in enumerate(sims):
                     part = np.lexsort((chunk, -row))[:k]

@@ -16,6 +16,11 @@ RAMP, POWER, EPS = 3, 2.0, 0.05
 DEEPEST = 15
 
 
+def tidy(x: Column) -> Column:
+    """Six digits; the small addend settles ties alike in whatever order sums were made."""
+    return F.round(x + 1e-10, 6)
+
+
 def edge(pos: Column, m: Column) -> Column:
     return F.least(pos - 1, m - pos)
 
@@ -77,7 +82,7 @@ def aggregate(preds: DataFrame, weight: Column, normalize: bool = True) -> DataF
     """(doc_id, idx, p): one probability for each sentence of preds (doc_id, win, idx, pos, m, p)."""
     rows = preds.select("doc_id", "idx", "p", weight.alias("w"))
     top, below = F.sum(F.col("w") * F.col("p")), F.sum("w")
-    return rows.groupBy("doc_id", "idx").agg(F.round(top / below if normalize else top, 6).alias("p"))
+    return rows.groupBy("doc_id", "idx").agg(tidy(top / below if normalize else top).alias("p"))
 
 
 def combine(preds: DataFrame, how: str, threshold: float = 0.5) -> DataFrame:

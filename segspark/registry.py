@@ -6,14 +6,16 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from .plans import relational, workloads
+
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return queries()["prf_overall"](spark, sf_dir)
+    return workloads.QUERIES["prf_overall"](spark, sf_dir)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+    return workloads.QUERIES | relational.QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return workloads.ORACLES | relational.ORACLES

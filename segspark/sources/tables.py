@@ -17,6 +17,14 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def stream_table(spark: SparkSession, sf_dir: str, name: str, schema) -> DataFrame:
+    """A table as a stream of files, whether it is one file or a folder of them."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(f"{sf_dir}/{name}.parquet")
+    folder = at.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(at).isDirectory()
+    reader = spark.readStream.schema(schema)
+    return reader.parquet(f"{sf_dir}/{name}.parquet") if folder else reader.option("pathGlobFilter", f"{name}.parquet").parquet(sf_dir)
+
+
 def save_chunks(chunks: DataFrame, path: str, layout: str = "parquet", buckets: int = 64) -> None:
     """Chunks by bucket of their document (so a failed write restarts by bucket), as Parquet or JSON lines."""
     from pyspark.sql import functions as F
