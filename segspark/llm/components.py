@@ -83,13 +83,18 @@ def link(rows: DataFrame, features: DataFrame, fits: Callable, verify: Callable[
         both = pairs.join(labels, "id", "left").join(of_hub, "hub", "left")
         return both.withColumn("label", F.coalesce("label", "id")).withColumn("hub_label", F.coalesce("hub_label", "hub"))
 
-    several = rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
-    held = keep(rows.join(several, "key"), "buckets")
+    # Tables go in three lots, so that the exchanges of one are gone before the next begins.
+    lots = []
+    for lot in range(3):
+        part = rows.filter(F.col("t") % 3 == lot)
+        several = part.groupBy("key").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
+        lots.append(keep(part.join(several, "key"), "buckets"))
+    held = lots[0].union(lots[1]).union(lots[2])
     # A bucket's hub is the member that meets most others over all tables: the likeliest centre of a group of copies.
     met = held.groupBy("id").agg(F.sum("n").alias("met"))
     hubs = held.join(met, "id").groupBy("key").agg(F.max(F.struct("met", "id")).alias("hub")).select("key", F.col("hub.id").alias("hub"))
     shared = keep(held.drop("n").join(hubs, "key").filter("id <> hub"), "buckets")
-    forget(held)
+    forget(*lots)
     edges = checked(ends(shared.filter(F.col("t") < start)))
     found = keep(components(edges), "labels")
     edges = keep(edges.union(checked(ends(labelled(shared, found).filter("label <> hub_label")))), "links")
