@@ -75,14 +75,18 @@ def unpack(block: bytes) -> tuple[np.ndarray, np.ndarray]:
 
 
 class Encoder:
-    """Texts to ids by the tokenizers library, remembering blank-led chunks for all tasks of a worker.
+    """Texts to ids by the tokenizers library, remembering words for all tasks of a worker.
 
-    The library splits a text by the pattern before it merges, and no match of the pattern reaches
-    from a non-blank character into a following blank; so the ids of a text whose blanks all stand
-    alone are those of its blank-led chunks. Other texts are encoded whole.
+    The library splits a text by the pattern before it merges. No match of the pattern reaches from a
+    non-blank character into a following blank, a lone line break between two such characters is a
+    match by itself, and so is a run of letters with the blank before it. So the ids of a text whose
+    blanks and line breaks all stand alone are those of its words, with or without a blank before
+    them, and of its line breaks. Other texts are encoded whole.
     """
 
     MEMORY = 1_000_000
+    #: Marks that are a match by themselves after letters, at the end of a word.
+    MARKS = ".,;:!?"
 
     def __init__(self, path: str, kind: str):
         import os
@@ -92,39 +96,56 @@ class Encoder:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         self.code = Tokenizer.from_file(path)
         self.code.encode_special_tokens = True
-        self.kind, self.seen = kind, {}
+        self.kind = kind
+        self.seen: tuple[dict, dict] = ({}, {})  # without and with a blank before the word
+        self.line, *marks = self.whole(["\n", *self.MARKS])
+        self.marks = dict(zip(self.MARKS, marks, strict=True))
 
     def whole(self, texts: list[str]) -> list[bytes]:
         return [np.array(x.ids, self.kind).tobytes() for x in self.code.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def learn(self, new: set[str]) -> None:
-        """Encode chunks; those of letters only, each a single match, many at a time."""
-        plain = [w for w in new if w.isalpha()]
-        for i in range(0, len(plain), 5000):
-            part = plain[i : i + 5000]
-            got = self.code.encode("".join([" " + w for w in part]), add_special_tokens=False)
-            ids, word = np.array(got.ids, self.kind), np.array(got.word_ids, np.int64)
-            if word[-1] + 1 == len(part):
-                ends = np.searchsorted(word, np.arange(len(part)), side="right") * ids.itemsize
-                raw, starts = ids.tobytes(), [0, *ends[:-1].tolist()]
-                self.seen.update(zip(part, [raw[a:b] for a, b in zip(starts, ends.tolist(), strict=True)], strict=True))
-        rest = [w for w in new if w not in self.seen and w and not w[0].isspace() and not w[-1].isspace()]
-        self.seen.update(zip(rest, self.whole([" " + w for w in rest]), strict=True))
+    def letters(self, words: list[str], blank: int) -> None:
+        """Encode words of letters only, each a single match, many at a time."""
+        for i in range(0, len(words), 5000):
+            part = words[i : i + 5000]
+            got = self.code.encode("".join([" " + w for w in part]) if blank else "\n".join(part), add_special_tokens=False)
+            ids, match = np.array(got.ids, self.kind), np.array(got.word_ids, np.int64)
+            at = np.arange(len(part)) * (1 if blank else 2)
+            if match[-1] != at[-1]:
+                made = self.whole([" " * blank + w for w in part])
+            else:
+                raw, size = ids.tobytes(), ids.itemsize
+                made = [raw[a:b] for a, b in zip((np.searchsorted(match, at) * size).tolist(), (np.searchsorted(match, at, side="right") * size).tolist(), strict=True)]
+            self.seen[blank].update(zip(part, made, strict=True))
+
+    def learn(self, new: set[str], blank: int) -> None:
+        seen = self.seen[blank]
+        if len(seen) + len(new) > self.MEMORY:
+            seen.clear()
+        marked = [w for w in new if w[-1:] in self.marks and w[:-1].isalpha()]
+        self.letters(list({w for w in new if w.isalpha()}.union([w[:-1] for w in marked]) - seen.keys()), blank)
+        seen.update([(w, seen[w[:-1]] + self.marks[w[-1]]) for w in marked])
+        rest = [w for w in new if w not in seen and w and not w[0].isspace() and not w[-1].isspace()]
+        seen.update(zip(rest, self.whole([" " * blank + w for w in rest]), strict=True))
 
     def __call__(self, texts: list[str]) -> list[bytes]:
-        split = [t.split(" ") for t in texts]
-        new = set().union(*split).difference(self.seen)
-        if len(self.seen) + len(new) > self.MEMORY:
-            self.seen.clear()
-            new = set().union(*split)
-        self.learn(new)
-        look, out, rest = self.seen.__getitem__, [b""] * len(texts), []
-        firsts = self.whole([words[0] for words in split])
-        for i, words in enumerate(split):
+        split = [[line.split(" ") for line in t.split("\n")] for t in texts]
+        first, later = set(), set()
+        for lines in split:
+            for words in lines:
+                first.add(words[0])
+                later.update(words[1:])
+        for words, blank in ((first, 0), (later, 1)):
+            if new := words.difference(self.seen[blank]):
+                if len(self.seen[blank]) + len(new) > self.MEMORY:
+                    self.seen[blank].clear()
+                    new = words
+                self.learn(new, blank)
+        head, tail = (x.__getitem__ for x in self.seen)
+        out, rest = [b""] * len(texts), []
+        for i, lines in enumerate(split):
             try:
-                if words[0][-1:].isspace() or not words[0] and len(words) > 1:
-                    raise KeyError(words[0])
-                out[i] = firsts[i] + b"".join(map(look, words[1:]))
+                out[i] = self.line.join([head(words[0]) + b"".join(map(tail, words[1:])) for words in lines])
             except KeyError:
                 rest.append(i)
         for i, ids in zip(rest, self.whole([texts[i] for i in rest]), strict=True):
