@@ -1,28 +1,33 @@
 """A reference scorer: lexical cohesion of the sentences left and right of a boundary, as a window sees them.
 
-A sentence's probability to end a segment grows as the words of up to ``CONTEXT`` sentences up to it
+A sentence's probability to end a segment grows as the terms (runs of three characters) of up to ``CONTEXT`` sentences up to it
 (left block) and after it (right block) differ. Both blocks stop at the window's edges, so a window
 that cuts the context off gives another probability. Without a right block it is ``PRIOR``.
 
-Word counts meet in sums over pairs of near sentences: one join by document, word and a block of
+Term counts meet in sums over pairs of near sentences: one join by document, term and a block of
 sentence numbers gives the dot products of sentences at most 2 * CONTEXT - 1 apart, and every block's
 product is a sum of those. A sentence is scored once for each clipped context, not for each window.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .sentences import words
-
 CONTEXT = 3
-BIAS, SLOPE, PRIOR = -4.0, 5.0, 0.3
+BIAS, SLOPE, PRIOR = -10.6, 12.0, 0.1
+
+
+def trigrams(text: Column) -> Column:
+    """All runs of three characters."""
+    return F.transform(F.sequence(F.lit(1), F.greatest(F.length(text) - 2, F.lit(1))), lambda i: F.substring(text, i, F.lit(3)))
 
 
-def counts(sents: DataFrame) -> DataFrame:
-    """(doc_id, idx, word, tf) of lower-cased words."""
-    each = sents.select("doc_id", "idx", F.explode(words(F.lower("text"))).alias("word"))
+def counts(sents: DataFrame, terms: Callable[[Column], Column] = trigrams) -> DataFrame:
+    """(doc_id, idx, word, tf) of lower-cased terms."""
+    each = sents.select("doc_id", "idx", F.explode(terms(F.lower("text"))).alias("word"))
     return each.groupBy("doc_id", "idx", "word").agg(F.count(F.lit(1)).alias("tf"))
 
 

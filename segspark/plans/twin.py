@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from ..operators.cohesion import BIAS, PRIOR, SLOPE
+
 TOK = "list_sum(list_transform(list_filter(string_split({0}, ' '), lambda w: w <> ''), lambda w: (length(w) + 3) // 4))"
 
 
@@ -52,7 +54,7 @@ def windows(T: int, stride: int | None, src: str = "sents", tag: str = "") -> di
 
 def dots(src: str = "sents", context: int = 3) -> dict[str, str]:
     return {
-        "tf0": f"SELECT doc_id, idx, unnest(list_filter(string_split(lower(text), ' '), lambda w: w <> '')) AS word FROM {src}",
+        "tf0": f"SELECT doc_id, idx, unnest(list_transform(range(1, greatest(length(text) - 2, 1) + 1), lambda i: substr(lower(text), i, 3))) AS word FROM {src}",
         "tf": "SELECT doc_id, idx, word, count(*) AS tf FROM tf0 GROUP BY ALL",
         "dots": f"SELECT a.doc_id, a.idx AS i, b.idx AS j, CAST(sum(a.tf * b.tf) AS BIGINT) AS dot FROM tf a JOIN tf b ON a.doc_id = b.doc_id AND a.word = b.word AND b.idx >= a.idx AND b.idx < a.idx + {2 * context} GROUP BY ALL",
     }
@@ -72,7 +74,7 @@ def cosines(ctx: str, tag: str = "") -> dict[str, str]:
 
 def preds(tag: str = "") -> dict[str, str]:
     ctx = {f"ctx{tag}": f"SELECT *, least(pos, 3) AS nl, least(m - pos, 3) AS nr FROM mem{tag}"}
-    p = "CASE WHEN nr = 0 THEN 0.3 ELSE 1 / (1 + exp(-(-4.0 + 5.0 * (1 - cosine)))) END"
+    p = f"CASE WHEN nr = 0 THEN {PRIOR} ELSE 1 / (1 + exp(-({BIAS} + {SLOPE} * (1 - cosine)))) END"
     return ctx | cosines(f"ctx{tag}", tag) | {f"pred{tag}": f"SELECT x.doc_id, x.win, x.idx, x.pos, x.m, x.n, x.is_last, round({p}, 6) AS p FROM ctx{tag} x JOIN cos{tag} USING (doc_id, idx, nl, nr)"}
 
 
