@@ -47,11 +47,6 @@ def _mark(edges: DataFrame) -> tuple:
     return tuple(edges.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("a", "b"))).first())
 
 
-def near_bits(a: Column, b: Column, bits: int) -> Column:
-    """Whether two sketches differ in at most `bits` bits."""
-    return F.bit_count(a.bitwiseXOR(b)) <= bits
-
-
 def link(rows: DataFrame, features: DataFrame, fits: Callable, verify: Callable[[DataFrame], DataFrame], start: int = 3, once: Callable | None = None) -> DataFrame:
     """(id, label) of every id with a verified link.
 
