@@ -10,7 +10,7 @@ more survive, and after the last pass the groups are exactly the repeated window
 2. The second digit is all bytes of the block. Blocks that agree repeat as a whole.
 3. Where different blocks share an anchor, their windows are told apart by offset and the first
    half of their bytes, then by the second half: beside each other in a task, about ``FEW`` blocks
-   of an anchor at a time, and by two exchanges of what is different in those parts.
+   of an anchor at a time, and by an exchange of what is different in those parts.
 
 Digits are 64-bit fingerprints of the bytes (block and windows: two of them). Which fingerprints
 survive a pass reaches the next scan of the texts as a bitmap of fixed size; a full bitmap costs
@@ -204,8 +204,7 @@ def repeated(docs: DataFrame) -> DataFrame:
     near = dealt.repartition("part").sortWithinPartitions("part", "gram").mapInArrow(lambda x: grouped(x, runs), RUNS)
     large = dealt.filter(F.col("kinds") > FEW).repartition("part").sortWithinPartitions("part", "gram")
     many = keep(large.mapInArrow(lambda x: grouped(x, different), WINDOWS), "open-windows")
-    halves = many.groupBy("key").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").drop("c")
-    equal = many.join(halves, "key", "left_semi").groupBy("key", "tail").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").drop("c")
+    equal = many.groupBy("key", "tail").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").drop("c")
     hits = many.filter("single").join(equal, ["key", "tail"], "left_semi").select("one", "two", F.col("step").alias("low"), F.col("step").alias("high"))
     parts = found.join(near.union(hits), ["one", "two"]).select("id", "mark", (F.col("start") + F.col("low")).alias("start"), (F.col("start") + F.col("high") + DEPTH).alias("stop"))
     ranges = whole.select("id", "mark", "start", (F.col("start") + F.col("n") + DEPTH - 1).alias("stop")).union(parts)
