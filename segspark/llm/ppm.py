@@ -7,9 +7,11 @@ known context and escaping to shorter ones. Symbols seen in a longer context are
 shorter ones, so the probabilities of each context add up to one.
 
 ``train`` gathers the trie from every row of a DataFrame: each task counts the distinct grams of its
-own rows, Spark adds the counts up, and contexts are kept from the most frequent downwards until the
-trie holds at most ``max_nodes`` (context, symbol) pairs. That bound is what makes it broadcastable;
-a context that goes is simply escaped from, so every text still gets a proper probability.
+own rows, Spark adds the counts up, and nothing counted is dropped. The most frequent contexts, at
+most ``max_nodes`` (context, symbol) pairs, are the trie that is broadcast; all others stay in a table,
+``rest``. What is shorter than a frequent context is frequent too, so a symbol whose full context is
+broadcast is scored in place. ``score`` sends all other symbols to the part of ``rest`` that ends in the
+same ``SHARED`` bytes, where their probability under the whole model is found.
 
 Defined results: a null or empty text is the end symbol alone; an empty training table gives a
 uniform model (1/256 for each symbol); equal rows get equal scores; other columns are ignored.
@@ -19,7 +21,7 @@ from __future__ import annotations
 
 import math
 from collections import defaultdict
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pyarrow as pa
@@ -33,6 +35,12 @@ from .common import keep, spans_of, text_bytes
 END, PAD = 0xFF, 0xFE
 DEPTH = 5
 MAX_NODES = 3_000_000
+#: Rare contexts are dealt by their last bytes, this many; shorter ones (bounded by the alphabet) go to all parts.
+SHARED = 3
+#: Symbols and rare pairs that one part is meant to hold.
+PART_ROWS = 2_000_000
+#: What the parts find is added up in units of 2 ** -36, so that no order of addition shows.
+UNIT = float(1 << 36)
 
 
 def grams(data: np.ndarray, offsets: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
@@ -105,14 +113,16 @@ class Level:
 
 @dataclass
 class Trie:
-    """Counts by context length; small enough to broadcast (see max_nodes)."""
+    """Counts by context length; small enough to broadcast (see max_nodes) but for ``rest``, the table of all rarer contexts' counts."""
 
     depth: int
     escape: str = "D"
     levels: list[Level] = field(default_factory=list)
+    rest: DataFrame | None = None
 
     @staticmethod
-    def build(depth: int, keys: list[np.ndarray], counts: list[np.ndarray], escape: str = "D") -> Trie:
+    def build(depth: int, keys: list[np.ndarray], counts: list[np.ndarray], escape: str = "D", beside: Trie | None = None) -> Trie:
+        """Of these counts; `beside` holds the shorter contexts that are not among them."""
         out = Trie(depth, escape)
         for k in range(depth + 1):
             order = np.argsort(keys[k])
@@ -125,19 +135,29 @@ class Trie:
                 total = distinct = np.zeros(0)
             over = np.zeros(len(first))
             if k and len(node):
-                below = out.levels[k - 1]
-                at = np.searchsorted(below.nodes, node & np.uint64((1 << 8 * k) - 1))
-                over = np.add.reduceat(below.count[at], first)
+                short, weighs = node & np.uint64((1 << 8 * k) - 1), np.zeros(len(node))
+                for below in (t.levels[k - 1] for t in (out, beside) if t):
+                    if len(below.nodes):
+                        at = np.minimum(np.searchsorted(below.nodes, short), len(below.nodes) - 1)
+                        weighs += np.where(below.nodes[at] == short, below.count[at], 0.0)
+                over = np.add.reduceat(weighs, first)
             out.levels.append(Level(context[first], total, distinct, over, node, count))
         return out
 
-    def log10(self, gram: np.ndarray) -> np.ndarray:
-        """log10 probability of each gram's symbol after its context."""
+    def holds(self, gram: np.ndarray) -> np.ndarray:
+        """Which grams' full contexts are in the trie."""
+        contexts = self.levels[self.depth].contexts
+        if not len(contexts):
+            return np.zeros(len(gram), bool)
+        context = gram >> np.uint64(8)
+        return contexts[np.minimum(np.searchsorted(contexts, context), len(contexts) - 1)] == context
+
+    def log10(self, gram: np.ndarray, beside: Trie | None = None) -> np.ndarray:
+        """log10 probability of each gram's symbol after its context; each context is here or in `beside`."""
         out = np.zeros(len(gram))
         live = np.arange(len(gram))
         over, gone = np.zeros(len(gram)), np.zeros(len(gram))
-        for k in range(self.depth, -1, -1):
-            level = self.levels[k]
+        for k, level in ((k, t.levels[k]) for k in range(self.depth, -1, -1) for t in (self, beside) if t):
             if not len(level.nodes) or not len(live):
                 continue
             node = gram[live] & np.uint64((1 << 8 * (k + 1)) - 1)
@@ -163,13 +183,20 @@ class Trie:
             out[live] -= np.log10(256 - gone[live])
         return out
 
-    def score(self, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
-        """log10 probability of each whole text."""
+    def score(self, data: np.ndarray, offsets: np.ndarray, rare: list | None = None) -> np.ndarray:
+        """log10 probability of each whole text; where `rare` is given, (texts, grams) of unknown full contexts go there unscored."""
         out = np.zeros(len(offsets) - 1)
         for a, b in spans_of(offsets):
             gram, ends = grams(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], self.depth)
             distinct, place = np.unique(gram, return_inverse=True)
-            out[a:b] = np.add.reduceat(self.log10(distinct)[place], ends[:-1])
+            if rare is None:
+                value = self.log10(distinct)
+            else:
+                known, value = self.holds(distinct), np.zeros(len(distinct))
+                value[known] = self.log10(distinct[known])
+                at = np.flatnonzero(~known[place])
+                rare.append((np.searchsorted(ends, at, side="right") - 1 + a, gram[at]))
+            out[a:b] = np.add.reduceat(value[place], ends[:-1])
         return out
 
 
@@ -190,24 +217,71 @@ def train(texts: DataFrame, depth: int = DEPTH, max_nodes: int = MAX_NODES, esca
         if held > max_nodes:
             least = w + 1
             break
-    got = nodes.filter(weight >= least).select("k", "node", "n").toArrow()
-    k, node, n = (got.column(i).to_numpy() for i in range(3))
-    return Trie.build(depth, [node[k == i] for i in range(depth + 1)], [n[k == i] for i in range(depth + 1)], escape)
+    out = Trie.build(depth, *by_level(nodes.filter(weight >= least).select("k", "node", "n").toArrow(), depth), escape)
+    return replace(out, rest=nodes.filter(weight < least).select("k", "node", "n") if least else None)
+
+
+def by_level(rows: pa.Table, depth: int) -> tuple[list[np.ndarray], list[np.ndarray]]:
+    """Nodes and counts of (k, node, n) for each context length."""
+    k, node, n = (rows.column(i).to_numpy() for i in range(3))
+    return [node[k == i] for i in range(depth + 1)], [n[k == i] for i in range(depth + 1)]
 
 
 def score(df: DataFrame, model: Trie, out: str = "score") -> DataFrame:
-    """df with the log10 probability of each whole text under the given model."""
+    """df with the log10 probability of each whole text under the given model, rare contexts included."""
     spark: SparkSession = df.sparkSession
-    shared = spark.sparkContext.broadcast(model)
+    if taken := {out, "_rare", "_row", "_more"} & set(df.columns):
+        raise ValueError(f"columns are taken: {taken}")
+    shared = spark.sparkContext.broadcast(replace(model, rest=None))
+    whole = model.rest is None
+    schema = T.StructType([*df.schema.fields, T.StructField(out, T.DoubleType())])
 
     def run(batches):
         for batch in batches:
             data, offsets = text_bytes(batch.column(batch.schema.get_field_index("text")))
-            yield batch.append_column(out, pa.array(shared.value.score(data, offsets)))
-
-    if out in df.columns:
-        raise ValueError(f"column {out} is taken")
-    return df.mapInArrow(run, T.StructType([*df.schema.fields, T.StructField(out, T.DoubleType())]))
+            rare = None if whole else []
+            batch = batch.append_column(out, pa.array(shared.value.score(data, offsets, rare)))
+            if not whole:
+                text, gram = (np.concatenate(x) for x in zip((np.zeros(0, np.int64), np.zeros(0, np.uint64)), *rare, strict=True))
+                begins = np.searchsorted(text, np.arange(len(offsets)))
+                batch = batch.append_column("_rare", pa.ListArray.from_arrays(pa.array(begins, pa.int32()), pa.array(gram.astype(np.int64))))
+            yield batch
+
+    if whole:
+        return df.mapInArrow(run, schema)
+    first = df.mapInArrow(run, T.StructType([*schema.fields, T.StructField("_rare", T.ArrayType(T.LongType()))]))
+    first = keep(first.withColumn("_row", F.monotonically_increasing_id()), "ppm-rows")
+    more = rare_scores(first.select("_row", F.explode("_rare").alias("gram")), model, shared)
+    joined = first.drop("_rare").join(more, "_row", "left")
+    return joined.withColumn(out, F.col(out) + F.coalesce(F.col("_more") / UNIT, F.lit(0.0))).select(*schema.names)
+
+
+def rare_scores(asked: DataFrame, model: Trie, shared) -> DataFrame:
+    """(_row, _more): log10 probabilities of the grams of (_row, gram), added up by row in units of 1 / UNIT."""
+    spark, depth, escape = asked.sparkSession, model.depth, model.escape
+    short = by_level(model.rest.filter(F.col("k") < SHARED).toArrow(), depth)
+    short = spark.sparkContext.broadcast(short)
+    rest = model.rest.filter(F.col("k") >= SHARED)
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), (asked.count() + rest.count()) // PART_ROWS + 1)
+    part = lambda node: F.pmod(F.xxhash64(F.shiftright(node, 8).bitwiseAND(F.lit((1 << 8 * SHARED) - 1))), F.lit(parts)).alias("part")
+    found = T.StructType([T.StructField("_row", T.LongType()), T.StructField("_more", T.LongType())])
+
+    def look_up(grams: pa.Table, counts: pa.Table) -> pa.Table:
+        row, gram = (grams.column(i).to_numpy() for i in ("_row", "gram"))
+        total = np.zeros(0, np.int64)
+        if len(row):
+            keys, n = ([np.concatenate(x) for x in zip(one, two, strict=True)] for one, two in zip(short.value, by_level(counts.select(["k", "node", "n"]), depth), strict=True))
+            rare = Trie.build(depth, keys, n, escape, shared.value)
+            distinct, place = np.unique(gram.astype(np.uint64), return_inverse=True)
+            value = np.rint(rare.log10(distinct, shared.value) * UNIT).astype(np.int64)
+            order = np.argsort(row, kind="stable")
+            row, value = row[order], value[place][order]
+            begins = np.flatnonzero(np.r_[True, row[1:] != row[:-1]])
+            row, total = row[begins], np.add.reduceat(value, begins)
+        return pa.table({"_row": pa.array(row, pa.int64()), "_more": pa.array(total, pa.int64())})
+
+    dealt = asked.select(part(F.col("gram")), "_row", "gram").groupBy("part").cogroup(rest.select(part(F.col("node")), "k", "node", "n").groupBy("part"))
+    return dealt.applyInArrow(look_up, found).groupBy("_row").agg(F.sum("_more").alias("_more"))
 
 
 class Adaptive:

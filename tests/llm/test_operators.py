@@ -60,6 +60,20 @@ def test_pruned_trie_still_sums_to_one(spark):
         assert (10 ** trie.log10(grams)).sum() == pytest.approx(1)
 
 
+@pytest.mark.parametrize("escape", ["C", "D"])
+@pytest.mark.parametrize("most", [0, 400, 4000])
+def test_rare_contexts_count_in_full(spark, odd, monkeypatch, escape, most):
+    monkeypatch.setattr(ppm, "PART_ROWS", 500)
+    learn = spark.createDataFrame([(prose(300, i),) for i in range(5)], "text string")
+    whole, cut = (ppm.train(learn, depth=5, max_nodes=n, escape=escape) for n in (10**7, most))
+    assert whole.rest is None and sum(len(level.nodes) for level in cut.levels) <= most and cut.rest.count() > 0
+    tried = odd.select("doc_id", "text", F.monotonically_increasing_id().alias("n"))
+    want, got = (ppm.score(tried, m).orderBy("n").collect() for m in (whole, cut))
+    assert got[0].asDict().keys() == want[0].asDict().keys() and len(got) == len(want)
+    for a, b in zip(got, want, strict=True):
+        assert (a.n, a.text) == (b.n, b.text) and a.score == pytest.approx(b.score, abs=1e-6)
+
+
 def test_empty_training_and_odd_rows(spark, odd):
     model = ppm.train(odd.limit(0))
     got = ppm.score(odd.select("doc_id", "text"), model).collect()
