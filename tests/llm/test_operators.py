@@ -239,6 +239,25 @@ def test_lines(spark):
         line_dedup.dedup(docs.withColumn("n_lines", F.lit(1)))
 
 
+def test_long_lines_with_character_edits(spark):
+    r = np.random.RandomState(3)
+    letters = list("abcdefghijklmnopqrstuvwxyz")
+    spans = lambda t: {t[i : i + line_dedup.SHINGLE] for i in range(len(t) - line_dedup.SHINGLE + 1)}
+    rows = []
+    while len(rows) < 120:
+        a = " ".join("".join(r.choice(letters, r.randint(6, 12))) for _ in range(27))
+        b = list(a)
+        for at in r.choice(len(b), round(len(b) * 0.016), replace=False):
+            b[at] = r.choice(letters)
+        b = "".join(b)
+        if a != b and 100 * len(spans(a) & spans(b)) >= line_dedup.SHARE * len(spans(a) | spans(b)):
+            rows += [(2 * len(rows), a), (2 * len(rows) + 1, b)]
+    got = line_dedup.dedup(spark.createDataFrame(rows, "doc_id long, text string"))
+    found = got.agg(F.sum("n_removed").alias("n")).first().n
+    print("found", found, "of", len(rows) // 2)
+    assert found >= 0.97 * len(rows) / 2
+
+
 def test_lines_plan_has_no_python(spark, odd):
     lines = line_dedup.lines_of(odd.select(F.col("doc_id").alias("id"), F.xxhash64("text").alias("mark"), "text"))
     plan = line_dedup.signed(lines)._jdf.queryExecution().executedPlan().toString()
