@@ -17,8 +17,8 @@ def draw(key: Column, digits: int = 1) -> Column:
     return F.conv(F.substring(F.md5(key.cast("string")), 1, digits), 16, 10).cast("long")
 
 
-def compose(docs: DataFrame, mix: str = "roundrobin", per_bundle: int = 8, cap: int = 12, digits: int = 1) -> DataFrame:
-    """(doc_id, idx, text, n_tok, y, member): bundles of documents, y = 1 on each member's last sentence."""
+def compose(docs: DataFrame, mix: str = "roundrobin", per_bundle: int = 8, cap: int | None = 12, digits: int = 1) -> DataFrame:
+    """(doc_id, idx, text, n_tok, y, member): bundles of documents (their first `cap` sentences, or all if None), y = 1 on each member's last sentence."""
     if mix == "english":
         docs = docs.filter("lang = 'en'")
     key = F.md5(F.col("doc_id").cast("string"))
@@ -27,7 +27,9 @@ def compose(docs: DataFrame, mix: str = "roundrobin", per_bundle: int = 8, cap:
     orders = {"roundrobin": ["turn", "lang", "h"], "hash": ["h"], "english": ["h"], "source": ["source", "h"], "lang": ["lang", "h"]}
     placed = named.withColumn("turn", turn).withColumn("place", F.row_number().over(Window.partitionBy("bucket").orderBy(*orders[mix])) - 1)
     bundle = F.col("bucket") * 1_000_000 + F.floor(F.col("place") / per_bundle)
-    sents = split_sentences(placed.select("doc_id", "place", bundle.cast("long").alias("bundle"), "text")).filter(F.col("idx") <= cap)
+    sents = split_sentences(placed.select("doc_id", "place", bundle.cast("long").alias("bundle"), "text"))
+    if cap is not None:
+        sents = sents.filter(F.col("idx") <= cap)
     last = F.col("idx") == F.max("idx").over(Window.partitionBy("bundle", "place"))
     order = F.row_number().over(Window.partitionBy("bundle").orderBy("place", "idx"))
     out = sents.withColumn("y", last.cast("int")).withColumn("n", order)

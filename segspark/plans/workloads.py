@@ -40,8 +40,8 @@ def doc_sents(spark, d) -> DataFrame:
     return sentences.count_tokens(sentences.split_sentences(load(spark, d, "documents").select("doc_id", "text")))
 
 
-def comp(spark, d, mix="roundrobin") -> DataFrame:
-    return gold.compose(load(spark, d, "documents"), mix)
+def comp(spark, d, mix="roundrobin", cap: int | None = 12) -> DataFrame:
+    return gold.compose(load(spark, d, "documents"), mix, cap=cap)
 
 
 def preds_of(sents: DataFrame, stride: int | None = STRIDE, capacity: int = CAP) -> DataFrame:
@@ -121,6 +121,11 @@ for _mix in ("roundrobin", "hash", "english"):
         return comp(spark, d, mix)
 
 
+    @query("gold_composites_whole" + ("" if _mix == "roundrobin" else f"_{_mix}"))
+    def _(spark, d, mix=_mix):
+        return comp(spark, d, mix, cap=None)
+
+
 def _nested_gold(source: str, key: str, part: str) -> str:
     return T.query(f"SELECT {key} AS doc_id, CAST(row_number() OVER (PARTITION BY {key} ORDER BY {part}, idx) AS INTEGER) AS idx, text, CAST(idx = max(idx) OVER (PARTITION BY {key}, {part}) AS INTEGER) AS y FROM g1", {"g0": source, "g1": T.split("g0", f"{key}, {part}")})
 
@@ -383,6 +388,13 @@ def _(spark, d):
     return metrics.prf(decided(s), s.select("doc_id", "idx", "y"))
 
 
+@query("prf_overall_whole")
+def _(spark, d):
+    """prf_overall on whole texts."""
+    s = comp(spark, d, cap=None)
+    return metrics.prf(decided(s), s.select("doc_id", "idx", "y"))
+
+
 _LANG = {"judged": f"SELECT a.doc_id, a.idx, a.p, g.y, o.lang, o.source FROM agg a JOIN gold g USING (doc_id, idx) JOIN sents s USING (doc_id, idx) JOIN documents o ON o.doc_id = s.member"}
 
 
