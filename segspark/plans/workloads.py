@@ -105,6 +105,14 @@ def _(spark, d):
     return rows.select("doc_id", "idx", (F.col("i") + 1).alias("at"), sentences.hash_token(F.col("w"), 50_000).alias("token"))
 
 
+@query("hashed_tokens_whole")
+def _(spark, d):
+    """Of all sentences; hashed_tokens, with its SQL twin, stays at the first five of each document."""
+    s = sentences.split_sentences(load(spark, d, "documents").select("doc_id", "text"))
+    rows = s.select("doc_id", "idx", F.posexplode(sentences.words(F.col("text"))).alias("i", "w"))
+    return rows.select("doc_id", "idx", (F.col("i") + 1).alias("at"), sentences.hash_token(F.col("w"), 50_000).alias("token"))
+
+
 @query("encoded_windows")
 def _(spark, d):
     s = doc_sents(spark, d)
@@ -671,6 +679,13 @@ def _(spark, d):
     return v.select("chunk", F.posexplode("v").alias("i", "x")).select("chunk", (F.col("i") + 1).alias("d"), "x")
 
 
+@query("chunk_vectors_whole")
+def _(spark, d):
+    """Of all chunks; chunk_vectors, with its SQL twin, stays at the first 50 document ids."""
+    v = rag.text_vectors(qa_chunks(spark, d), "chunk", load(spark, d, "embeddings"))
+    return v.select("chunk", F.posexplode("v").alias("i", "x")).select("chunk", (F.col("i") + 1).alias("d"), "x")
+
+
 _TOP = {"sims": "SELECT q.doc_id AS qid, c.doc_id AS chunk, round(list_dot_product(q.v, c.v) + 1e-10, 5) AS sim FROM unitq q, unitc c", "top": "SELECT qid, chunk, sim FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY sim DESC, chunk) AS r FROM sims) WHERE r = 1"}
 
 
