@@ -3,9 +3,9 @@
 Texts and items become words (runs of letters and digits, lower-cased). For each item, windows of
 its number of words slide over a document. A window's SimHash adds up the signs of its shingles'
 hashes, each shingle weighted by its count; prefix sums over the document give any window's sums by
-one subtraction. Fingerprints are compared through a multi-index: they are cut into ``PARTS``
-parts, and two fingerprints within ``RADIUS`` bits must agree within ``RADIUS // PARTS`` bits in
-some part, so a table from each part's value to the items near it finds all items within the
+one subtraction. Candidates come from an inverted index of the items' exact shingles, in place of a
+multi-index. Their fingerprints are cut into ``PARTS`` parts, and two fingerprints within ``RADIUS``
+bits must agree within ``RADIUS // PARTS`` bits in some part; that is asked before the whole
 radius. What is found is confirmed by the weighted Jaccard similarity of the shingle counts
 (sum of minima over sum of maxima).
 
