@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..sources.ship import ship
@@ -19,6 +20,9 @@ WORD = r"[^\x20\x09-\x0D]+"
 #: Text handled at a time inside one Python worker, in bytes.
 CHUNK_BYTES = 4 << 20
 
+#: Bytes up to which a checked side is broadcast; beyond, it is joined by shuffle.
+BROADCAST = 32 << 20
+
 _CLEAN = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 _own_folder: list[str] = []
 
@@ -29,10 +33,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share; a temporary one only where the session names none (tests)."""
+    """The folder all executors share; a temporary one only where everything runs in one process (tests)."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named
+    if not re.fullmatch(r"local(\[[^\]]*\])?", spark.sparkContext.master):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
     if not _own_folder:
         _own_folder.append(tempfile.mkdtemp(prefix="segspark-"))
     return _own_folder[0]
@@ -63,11 +69,49 @@ def forget(*frames: DataFrame) -> None:
             at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
 
 
+class Scratch:
+    """Kept frames that are deleted together: ``with Scratch() as s: s.keep(df, label)``."""
+
+    def __init__(self):
+        self.frames: list[DataFrame] = []
+
+    def keep(self, df: DataFrame, label: str) -> DataFrame:
+        self.frames.append(keep(df, label))
+        return self.frames[-1]
+
+    def drop(self, *frames: DataFrame) -> None:
+        forget(*frames)
+        self.frames = [x for x in self.frames if not any(x is y for y in frames)]
+
+    def __enter__(self) -> Scratch:
+        return self
+
+    def __exit__(self, *_) -> None:
+        forget(*self.frames)
+
+
+def small(df: DataFrame, width: Column | int) -> DataFrame:
+    """df, marked for broadcast if its rows of ``width`` bytes each are few enough; df must be cheap to read twice."""
+    size = df.agg(F.sum(F.lit(width) if isinstance(width, int) else width)).first()[0]
+    return F.broadcast(df) if (size or 0) <= BROADCAST else df
+
+
 def with_row_key(docs: DataFrame, *columns: str) -> DataFrame:
     """Only the named columns, and a key that separates rows of equal id but different text."""
     return docs.select(*columns, F.xxhash64("text").alias("_text_hash"))
 
 
+def fresh(df: DataFrame, *names: str) -> list[str]:
+    """The names, with underscores after those that a column of df has."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for name in names:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
 def text_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """(bytes, offsets) of an Arrow text column, without copying; a null is an empty text."""
     if isinstance(column, pa.ChunkedArray):

@@ -4,25 +4,42 @@
 neighbour minima and pointer jumps run as joins over edges held in the shared folder; only a count
 comes to the driver.
 
-``link`` takes rows (key, t, id): items that share a bucket key may be linked. In each bucket the
-member that meets most others over all tables is compared with the rest first; what this leaves in
-different components is then compared across components only, so a group of many like copies costs
-rows in proportion to its size. Pairs must pass a bound on sizes and on sketches before the exact
-check.
+``link`` takes rows (key, t, id): items that share a bucket key may be linked if the Jaccard
+similarity of their sets is at least ``share`` percent. No bucket is ever paired with itself:
+
+1. In each bucket the member that meets most others over all tables, its hub, is compared with the
+   rest, and what that links is one component. In groups that stay apart, so are a few further
+   hubs, which settles small groups: most are chance meetings of unlike items.
+2. Two members s and t of one hub's group that are still apart are told by how they differ from
+   the hub. With D(x) the symmetric difference of x and the hub's set, n the size of a set and
+   q = (100 - share) / (100 + share), s and t are linked exactly if their symmetric difference has
+   at most q * (n(s) + n(t)) elements, so D(s) and D(t) have at least
+   (e(s) + e(t)) / 2 elements in common, where e(x) = |D(x)| - q * n(x). One of the two, say s, is
+   not linked with the hub, so e(s) > q * n(hub). Hence t can be found by the |D(t)| - o + 1 rarest
+   elements of D(t) alone, o being what it must share at least, and s by those of D(s). Rare
+   elements come first, so what a group's members have in common makes no pairs, and pairs arise
+   only among those that deviate from the hub alike.
+
+Both steps lose no pair that shares a bucket, and end in the exact check.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable
+from fractions import Fraction
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from .common import forget, keep
+from .common import Scratch, forget, keep
+
+#: Pairs of further hubs in a group; groups of up to 2 * SECOND + 1 members need no third step.
+SECOND = 3
 
 
 def components(edges: DataFrame) -> DataFrame:
-    """(id, label) for each id of edges (a, b): the least id of its component."""
+    """(id, label) for each id of edges (a, b): the least id of its component. Kept; the caller forgets it."""
     links = keep(edges.filter("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges")
     mark = _mark(links)
     while mark[0]:
@@ -39,7 +56,9 @@ def components(edges: DataFrame) -> DataFrame:
         links, before, mark = tied, mark, _mark(tied)
         if mark == before:
             break
-    return links.select(F.col("a").alias("id"), F.col("b").alias("label")).union(links.select("b", "b").distinct())
+    out = keep(links.select(F.col("a").alias("id"), F.col("b").alias("label")).union(links.select("b", "b").distinct()), "labels")
+    forget(links)
+    return out
 
 
 def _mark(edges: DataFrame) -> tuple:
@@ -47,12 +66,78 @@ def _mark(edges: DataFrame) -> tuple:
     return tuple(edges.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("a", "b"))).first())
 
 
-def link(rows: DataFrame, features: DataFrame, fits: Callable, verify: Callable[[DataFrame], DataFrame], start: int = 3, once: Callable | None = None) -> DataFrame:
-    """(id, label) of every id with a verified link.
+def alike(x: Column, y: Column, share: int) -> Column:
+    """Whether two sets (arrays of distinct elements) have a Jaccard similarity of at least share percent."""
+    common = F.size(F.array_intersect(x, y))
+    return 100 * common >= share * (F.size(x) + F.size(y) - common)
+
+
+def labelled(pairs: DataFrame, labels: DataFrame) -> DataFrame:
+    """pairs (hub, id) with the labels of both, an id without links being its own."""
+    of_hub = labels.select(F.col("id").alias("hub"), F.col("label").alias("hub_label"))
+    both = pairs.join(labels, "id", "left").join(of_hub, "hub", "left")
+    return both.withColumn("label", F.coalesce("label", "id")).withColumn("hub_label", F.coalesce("hub_label", "hub"))
+
+
+def mixed(members: DataFrame) -> DataFrame:
+    """Of members (hub, id, label, hub_label), the groups in which some two may still need a link; with strange, whether apart from the hub."""
+    rows = members.withColumn("strange", F.col("label") != F.col("hub_label"))
+    held = rows.groupBy("hub").agg(F.max("strange").alias("some"), F.min("label").alias("low"), F.max("label").alias("high")).filter("some and low <> high")
+    return rows.join(held.select("hub"), "hub", "left_semi")
+
+
+def second_hubs(members: DataFrame) -> DataFrame:
+    """Up to 2 * ``SECOND`` members (hub, id) of each group, by least and greatest ids."""
+    out = None
+    for _ in range(SECOND):
+        ends = members.groupBy("hub").agg(F.min("id").alias("low"), F.max("id").alias("high")).select("hub", F.explode(F.array("low", "high")).alias("id")).distinct()
+        members = members.join(ends, ["hub", "id"], "left_anti")
+        out = ends if out is None else out.union(ends)
+    return out
+
+
+def differences(members: DataFrame, with_sets: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """(hub, id, label, strange, n, n_hub, d, token): the rows of D(id) for members (hub, id, label, strange)."""
+    sided = with_sets(members.withColumnsRenamed({"hub": "a", "id": "b"}))
+    apart = F.concat(F.array_except("y", "x"), F.array_except("x", "y"))
+    rows = sided.select(F.col("a").alias("hub"), F.col("b").alias("id"), "label", "strange", F.size("y").alias("n"), F.size("x").alias("n_hub"), apart.alias("apart"))
+    return rows.select("hub", "id", "label", "strange", "n", "n_hub", F.size("apart").alias("d"), F.explode("apart").alias("token"))
+
+
+def deviating_alike(members: DataFrame, with_sets: Callable[[DataFrame], DataFrame], share: int, scratch: Scratch) -> DataFrame:
+    """Pairs (id_a, id_b) of different labels in one hub's group that may share enough differences from the hub."""
+    q = Fraction(100 - share, 100 + share)
+    up, down = q.numerator, q.denominator  # all in whole numbers, times 2 * down
+    rows = scratch.keep(differences(members, with_sets), "differences")
+    met = rows.groupBy("hub", "token").agg(F.count(F.lit(1)).alias("times"), F.max("strange").alias("some")).filter("times > 1 and some")
+    known = rows.join(met.select("hub", "token", "times"), ["hub", "token"])
+    of = Window.partitionBy("hub", "id")
+    # Elements that no pair can share come before all others, then the rarest.
+    place = F.col("d") - F.count(F.lit(1)).over(of) + F.row_number().over(of.orderBy("times", "token"))
+    e = down * F.col("d") - up * F.col("n")
+    # What an id must share at least with any partner: as their sizes and differences allow, and t as it is with a strange one.
+    most = F.floor(F.col("n") * 100 / F.lit(float(share))) * up
+    least = F.greatest(F.lit(1), F.ceil((e - most) / (2.0 * down)), F.col("d") - F.floor((up * F.col("n") + most) / F.lit(float(down))))
+    least_t = F.greatest(least, F.ceil((e + up * F.col("n_hub") + 1) / (2.0 * down)))
+    ranked = known.withColumn("place", place).withColumn("e", e).withColumn("in_s", F.col("strange") & (F.col("place") <= F.col("d") - least + 1)).withColumn("in_t", F.col("place") <= F.col("d") - least_t + 1)
+    ranked = ranked.filter("in_t or in_s").select("hub", "token", "id", "label", "n", "e", (F.col("d") - F.col("place") + 1).alias("left"), "in_t", "in_s")
+    ranked = scratch.keep(ranked, "ranked")
+    scratch.drop(rows)
+    side = lambda x: ranked.filter(f"in_{x}").select("hub", "token", *(F.col(c).alias(f"{c}_{x}") for c in ("id", "label", "n", "e", "left")))
+    s, t = side("s"), side("t")
+    sizes = 100 * F.least("n_s", "n_t") >= share * F.greatest("n_s", "n_t")
+    # The first element that two have in common leaves enough behind it in both.
+    enough = 2 * down * F.least("left_s", "left_t") >= F.col("e_s") + F.col("e_t")
+    pairs = s.join(t, (s.hub == t.hub) & (s.token == t.token) & (F.col("label_s") != F.col("label_t")) & sizes & enough)
+    return pairs.select(F.least("id_s", "id_t").alias("id_a"), F.greatest("id_s", "id_t").alias("id_b")).distinct()
+
+
+def link(rows: DataFrame, features: DataFrame, fits: Callable, with_sets: Callable[[DataFrame], DataFrame], share: int, start: int = 3, lots: int = 3) -> DataFrame:
+    """(id, label) of every id with a verified link. Kept; the caller forgets it.
 
     rows: (key, t, id), t the number of the key's table; features: one row for each id; fits(a, b):
-    what a pair must show, where a and b give a feature's column by name; verify: pairs (a, b) to
-    those (a, b) that hold; once(a, b, t): true in exactly one of the tables that a pair shares.
+    what a pair must show to be checked at all, where a and b give a feature's column by name;
+    with_sets: pairs (a, b, ...) to the same with the full sets x of a and y of b.
 
     The first ``start`` tables alone are linked before the others, so that a large group of like
     copies is one component by the time all tables are looked at.
@@ -65,48 +150,52 @@ def link(rows: DataFrame, features: DataFrame, fits: Callable, verify: Callable[
     def of(side: str) -> Callable[[str], Column]:
         return lambda c: F.col(f"{c}_{side}")
 
-    def checked(pairs: DataFrame) -> DataFrame:
-        likely = pairs.join(sided("a"), "id_a").join(sided("b"), "id_b").filter(fits(of("a"), of("b")))
-        likely = keep(likely.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")), "pairs")
-        return keep(verify(likely), "links")
-
-    def ends(pairs: DataFrame) -> DataFrame:
-        return pairs.select(F.col("hub").alias("id_a"), F.col("id").alias("id_b")).distinct()
-
-    def labelled(pairs: DataFrame, labels: DataFrame) -> DataFrame:
-        of_hub = labels.select(F.col("id").alias("hub"), F.col("label").alias("hub_label"))
-        both = pairs.join(labels, "id", "left").join(of_hub, "hub", "left")
-        return both.withColumn("label", F.coalesce("label", "id")).withColumn("hub_label", F.coalesce("hub_label", "hub"))
-
-    # Tables go in three lots, so that the exchanges of one are gone before the next begins.
-    lots = []
-    for lot in range(3):
-        part = rows.filter(F.col("t") % 3 == lot)
-        several = part.groupBy("key").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
-        lots.append(keep(part.join(several, "key"), "buckets"))
-    held = lots[0].union(lots[1]).union(lots[2])
-    # A bucket's hub is the member that meets most others over all tables: the likeliest centre of a group of copies.
-    met = held.groupBy("id").agg(F.sum("n").alias("met"))
-    hubs = held.join(met, "id").groupBy("key").agg(F.max(F.struct("met", "id")).alias("hub")).select("key", F.col("hub.id").alias("hub"))
-    shared = keep(held.drop("n").join(hubs, "key").filter("id <> hub"), "buckets")
-    forget(*lots)
-    edges = checked(ends(shared.filter(F.col("t") < start)))
-    found = keep(components(edges), "labels")
-    edges = keep(edges.union(checked(ends(labelled(shared, found).filter("label <> hub_label")))), "links")
-    found = keep(components(edges), "labels")
-    # Buckets that still hold several components: the members apart from the hub's against all others.
-    at = labelled(shared, found).select("key", "t", "id", "label", (F.col("label") != F.col("hub_label")).alias("strange"))
-    strange = keep(at.filter("strange").select("key", "t", F.col("id").alias("id_a"), F.col("label").alias("label_a")).join(sided("a"), "id_a"), "strange")
-    others = at.join(strange.select("key").distinct(), "key", "left_semi").select("key", F.col("id").alias("id_b"), F.col("label").alias("label_b")).join(sided("b"), "id_b")
-    fit = fits(of("a"), of("b"))
-    if once is not None:
-        fit = fit & once(of("a"), of("b"), F.col("t"))
-    cross = strange.join(others, (strange.key == others.key) & (F.col("label_a") != F.col("label_b")) & fit)
-    rest = keep(cross.select(F.least("id_a", "id_b").alias("a"), F.greatest("id_a", "id_b").alias("b")).distinct(), "pairs")
-    out = found
-    if not rest.isEmpty():
-        more = keep(verify(rest), "links")
-        if not more.isEmpty():
-            out = keep(components(edges.union(more)), "labels")
-    forget(shared, strange)
-    return out
+    with Scratch() as scratch:
+
+        def checked(ends: DataFrame) -> DataFrame:
+            likely = ends.join(sided("a"), "id_a").join(sided("b"), "id_b").filter(fits(of("a"), of("b")))
+            likely = scratch.keep(likely.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")), "pairs")
+            found = scratch.keep(with_sets(likely).filter(alike(F.col("x"), F.col("y"), share)).select("a", "b"), "links")
+            scratch.drop(likely)
+            return found
+
+        def ends(pairs: DataFrame) -> DataFrame:
+            return pairs.select(F.col("hub").alias("id_a"), F.col("id").alias("id_b"))
+
+        # Tables go in lots, so that the exchanges of one are gone before the next begins.
+        held = []
+        for lot in range(lots):
+            part = rows.filter(F.col("t") % lots == lot)
+            several = part.groupBy("key").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
+            held.append(scratch.keep(part.join(several, "key"), "buckets"))
+        every = held[0]
+        for lot in held[1:]:
+            every = every.union(lot)
+        # A bucket's hub is the member that meets most others over all tables: the likeliest centre of a group of copies.
+        met = every.groupBy("id").agg(F.sum("n").alias("met"))
+        ranked = scratch.keep(every.join(met, "id").drop("n"), "met")
+        order = F.shiftleft("met", 24).bitwiseOR(F.col("id").bitwiseAND(F.lit((1 << 24) - 1)))
+        hubs = ranked.groupBy("key").agg(F.max_by("id", order).alias("hub"))
+        shared = ranked.join(hubs, "key").filter("id <> hub").groupBy("hub", "id").agg(F.min("t").alias("t"))
+        shared = scratch.keep(shared, "groups")
+        scratch.drop(ranked, *held)
+        edges = checked(ends(shared.filter(F.col("t") < start)))
+        labels = components(edges)
+        scratch.frames.append(labels)
+        at = scratch.keep(labelled(shared, labels).drop("t"), "members")
+        second = scratch.keep(second_hubs(mixed(at).select("hub", "id")), "second-hubs")
+        more = second.withColumnRenamed("id", "id_a").join(at.select("hub", F.col("id").alias("id_b"), F.col("label").alias("label_b")), "hub")
+        more = more.join(labels.select(F.col("id").alias("id_a"), F.col("label").alias("label_a")), "id_a", "left").filter(F.coalesce("label_a", "id_a") != F.col("label_b"))
+        more = more.select(F.least("id_a", "id_b").alias("id_a"), F.greatest("id_a", "id_b").alias("id_b"))
+        edges = edges.union(checked(ends(at.filter("label <> hub_label")).union(more).distinct()))
+        found = components(edges)
+        at = scratch.keep(labelled(shared.drop("t"), found), "members")
+        members = mixed(at.join(second, ["hub", "id"], "left_anti"))
+        if members.isEmpty():
+            return found
+        rest = scratch.keep(deviating_alike(members, with_sets, share, scratch), "deviating")
+        last = checked(rest)
+        if last.isEmpty():
+            return found
+        scratch.frames.append(found)
+        return components(edges.union(last))

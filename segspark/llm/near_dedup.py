@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import as_long, keep, mix64, spans_of, text_bytes
+from .common import Scratch, as_long, keep, mix64, spans_of, text_bytes
 from .components import link
 
 GROUPS, ROWS = 9, 2
@@ -77,37 +77,34 @@ def signature(values: np.ndarray, seeds: np.ndarray) -> np.ndarray:
     return out
 
 
-def identity(values: np.ndarray) -> tuple[int, int]:
-    """Two 64-bit hashes of a set."""
-    one, two = mix64(values).sum(dtype=np.uint64, keepdims=True), mix64(values ^ _STEP).sum(dtype=np.uint64, keepdims=True)
-    return int(as_long(one)[0]), int(as_long(two)[0])
+def identity(values: np.ndarray) -> int:
+    """A 64-bit hash of a set."""
+    return int(as_long(mix64(values).sum(dtype=np.uint64, keepdims=True))[0])
 
 
 def signed(docs: DataFrame, key: str, size: int) -> DataFrame:
-    """(id, n_shingles, set_a, set_b, keys, parts, sketch0, sketch1): set_a and set_b identify the set; keys of all tables, and the groups they combine."""
+    """(id, n_shingles, set_a, keys, sketch0, sketch1): set_a identifies the set; keys of all tables."""
 
     def run(batches):
         seeds = constants(2 * GROUPS * ROWS + 128)
         tables = mix64(np.arange(GROUPS * GROUPS, dtype=np.uint64) + np.uint64(77)).reshape(GROUPS, GROUPS)
         odd = np.arange(1, 2 * ROWS, 2, dtype=np.uint64)
         for batch, sets in each_set(batches, size):
-            n, a, b, keys, parts, sketches = [], [], [], [], [], []
+            n, a, keys, sketches = [], [], [], []
             for values in sets:
                 n.append(len(values))
                 if not len(values):
-                    a.append(None), b.append(None), keys.append(None), parts.append(None), sketches.append((None, None))
+                    a.append(None), keys.append(None), sketches.append((None, None))
                     continue
-                one, two = identity(values)
-                a.append(one), b.append(two)
+                a.append(identity(values))
                 low = signature(values, seeds)
                 groups = mix64(low[: 2 * GROUPS * ROWS].reshape(2 * GROUPS, ROWS) * odd).sum(1, dtype=np.uint64)
                 keys.append(as_long(mix64((groups[:GROUPS, None] * _STEP + groups[None, GROUPS:]) ^ tables)).reshape(-1))
                 bits = (mix64(low[2 * GROUPS * ROWS :]) & np.uint64(1)).astype(np.uint8)
-                parts.append(groups.astype(np.uint32).view(np.int32))
                 sketches.append(np.packbits(bits, bitorder="little").view(np.int64).tolist())
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(keys, pa.list_(pa.int64())), pa.array(parts, pa.list_(pa.int32())), *(pa.array(x, pa.int64()) for x in (zip(*sketches, strict=True) if sketches else ((), ())))], ["id", "n_shingles", "set_a", "set_b", "keys", "parts", "sketch0", "sketch1"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(a, pa.int64()), pa.array(keys, pa.list_(pa.int64())), *(pa.array(x, pa.int64()) for x in (zip(*sketches, strict=True) if sketches else ((), ())))], ["id", "n_shingles", "set_a", "keys", "sketch0", "sketch1"])
 
-    return docs.select(F.col(key).cast("long").alias("id"), "text").mapInArrow(run, "id long, n_shingles long, set_a long, set_b long, keys array<long>, parts array<int>, sketch0 long, sketch1 long")
+    return docs.select(F.col(key).cast("long").alias("id"), "text").mapInArrow(run, "id long, n_shingles long, set_a long, keys array<long>, sketch0 long, sketch1 long")
 
 
 def sets_of(docs: DataFrame, size: int, wanted: DataFrame) -> DataFrame:
@@ -132,7 +129,7 @@ def sets_of(docs: DataFrame, size: int, wanted: DataFrame) -> DataFrame:
 
         for _, sets in each_set(likely(), size):
             sets = [x for x in sets if len(x)]
-            yield pa.RecordBatch.from_arrays([pa.array([identity(x)[0] for x in sets], pa.int64()), pa.array([as_long(x) for x in sets], pa.list_(pa.int64()))], ["vertex", "set"])
+            yield pa.RecordBatch.from_arrays([pa.array([identity(x) for x in sets], pa.int64()), pa.array([as_long(x) for x in sets], pa.list_(pa.int64()))], ["vertex", "set"])
 
     return docs.select("id", slot("id").alias("slot"), "text").mapInArrow(run, "vertex long, set array<long>")
 
@@ -140,40 +137,33 @@ def sets_of(docs: DataFrame, size: int, wanted: DataFrame) -> DataFrame:
 def classes(docs: DataFrame, key: str = "doc_id", size: int = 5) -> DataFrame:
     """(key, n_shingles, component_id, kept) for each row of docs."""
     rows = docs.select(F.col(key).cast("long").alias("id"), "text")
-    marked = keep(signed(docs, key, size), "signed")
-    # One vertex, named by the set's hash, stands for all rows with the same set.
-    same = marked.filter("n_shingles > 0").groupBy("set_a").agg(F.min("id").alias("rep"), F.min("n_shingles").alias("n"), F.min("sketch0").alias("sketch0"), F.min("sketch1").alias("sketch1"), F.min("keys").alias("keys"), F.min("parts").alias("parts"))
-    same = keep(same, "sets")
-    # Tables on the diagonal come first: no two of them have a group in common.
-    order = [i * GROUPS + (i + d) % GROUPS for d in range(GROUPS) for i in range(GROUPS)]
-    tables = F.array(*(F.struct(F.lit(t).alias("t"), F.col("keys")[i].alias("key")) for t, i in enumerate(order)))
-    buckets = same.select(F.explode(tables).alias("at"), F.col("set_a").alias("id")).select("at.key", "at.t", "id")
-    groups = [F.col("parts")[i].alias(f"g{i}") for i in range(2 * GROUPS)]
-    features = same.select(F.col("set_a").alias("id"), F.col("n").alias("size"), "sketch0", "sketch1", *groups)
-
-    def verify(pairs: DataFrame) -> DataFrame:
-        ends = keep(pairs.select(F.explode(F.array("a", "b")).alias("set_a")).distinct(), "ends")
-        wanted = ends.join(same, "set_a").select(F.col("rep").alias("id"))
-        sets = keep(sets_of(rows, size, wanted).join(ends.withColumnRenamed("set_a", "vertex"), "vertex", "left_semi").dropDuplicates(["vertex"]), "full-sets")
-        both = pairs.join(sets.select(F.col("vertex").alias("a"), F.col("set").alias("x")), "a").join(sets.select(F.col("vertex").alias("b"), F.col("set").alias("y")), "b")
-        common = F.size(F.array_intersect("x", "y"))
-        return both.filter(100 * common >= SHARE * (F.size("x") + F.size("y") - common)).select("a", "b")
-
-    def fits(a, b):
-        differing = F.bit_count(a("sketch0").bitwiseXOR(b("sketch0"))) + F.bit_count(a("sketch1").bitwiseXOR(b("sketch1")))
-        return (100 * F.least(a("size"), b("size")) >= SHARE * F.greatest(a("size"), b("size"))) & (differing <= BITS)
-
-    def once(a, b, t):
-        # The first group of each collection that the two have in common names their table.
-        def first(groups):
-            return F.coalesce(*(F.when(a(f"g{g}") == b(f"g{g}"), F.lit(g % GROUPS)) for g in groups), F.lit(0))
-
-        one, two = first(range(GROUPS)), first(range(GROUPS, 2 * GROUPS))
-        return ((two - one + GROUPS) % GROUPS) * GROUPS + one == t
-
-    labels = keep(link(buckets, features, fits, verify, once=once), "labels")
-    least = labels.join(same, labels.id == same.set_a).groupBy("label").agg(F.min("rep").alias("component_id"))
-    found = labels.join(least, "label").select(F.col("id").alias("set_a"), "component_id")
-    reps = same.select("set_a", "rep").join(found, "set_a", "left").select("set_a", F.coalesce("component_id", "rep").alias("component_id"))
-    out = marked.join(reps, "set_a", "left").withColumn("component_id", F.coalesce("component_id", "id"))
-    return out.select(F.col("id").alias(key), "n_shingles", "component_id", F.col("component_id").eqNullSafe(F.col("id")).alias("kept"))
+    with Scratch() as scratch:
+        marked = scratch.keep(signed(docs, key, size), "signed")
+        # One vertex, named by the set's hash, stands for all rows with the same set.
+        same = marked.filter("n_shingles > 0").groupBy("set_a").agg(F.min("id").alias("rep"), F.min("n_shingles").alias("n"), F.min("sketch0").alias("sketch0"), F.min("sketch1").alias("sketch1"), F.min("keys").alias("keys"))
+        same = scratch.keep(same, "sets")
+        # Tables on the diagonal come first: no two of them have a group in common.
+        order = [i * GROUPS + (i + d) % GROUPS for d in range(GROUPS) for i in range(GROUPS)]
+        tables = F.array(*(F.struct(F.lit(t).alias("t"), F.col("keys")[i].alias("key")) for t, i in enumerate(order)))
+        buckets = same.select(F.explode(tables).alias("at"), F.col("set_a").alias("id")).select("at.key", "at.t", "id")
+        features = same.select(F.col("set_a").alias("id"), F.col("n").alias("size"), "sketch0", "sketch1")
+
+        def with_sets(pairs: DataFrame) -> DataFrame:
+            pairs = scratch.keep(pairs, "pairs")
+            ends = scratch.keep(pairs.select(F.explode(F.array("a", "b")).alias("set_a")).distinct(), "ends")
+            wanted = ends.join(same, "set_a").select(F.col("rep").alias("id"))
+            sets = sets_of(rows, size, wanted).join(ends.withColumnRenamed("set_a", "vertex"), "vertex", "left_semi").dropDuplicates(["vertex"])
+            sets = scratch.keep(sets, "full-sets")
+            return pairs.join(sets.select(F.col("vertex").alias("a"), F.col("set").alias("x")), "a").join(sets.select(F.col("vertex").alias("b"), F.col("set").alias("y")), "b")
+
+        def fits(a, b):
+            differing = F.bit_count(a("sketch0").bitwiseXOR(b("sketch0"))) + F.bit_count(a("sketch1").bitwiseXOR(b("sketch1")))
+            return (100 * F.least(a("size"), b("size")) >= SHARE * F.greatest(a("size"), b("size"))) & (differing <= BITS)
+
+        labels = link(buckets, features, fits, with_sets, SHARE)
+        scratch.frames.append(labels)
+        least = labels.join(same, labels.id == same.set_a).groupBy("label").agg(F.min("rep").alias("component_id"))
+        found = labels.join(least, "label").select(F.col("id").alias("set_a"), "component_id")
+        reps = same.select("set_a", "rep").join(found, "set_a", "left").select("set_a", F.coalesce("component_id", "rep").alias("component_id"))
+        out = marked.select("id", "n_shingles", "set_a").join(reps, "set_a", "left").withColumn("component_id", F.coalesce("component_id", "id"))
+        return keep(out.select(F.col("id").alias(key), "n_shingles", "component_id", F.col("component_id").eqNullSafe(F.col("id")).alias("kept")), "classes")
