@@ -1,17 +1,22 @@
 """Quality rules with thresholds that follow the data.
 
 A document's measures come from its words (runs of non-blank characters) and lines. Two fixed rules
-fail a document outright. Beyond them, each group of language and source gets its own limits: a
-mergeable quantile sketch (KLL) of every measure over the group's documents gives its quartiles,
-and a measure further above the upper (or below the lower) quartile than ``REACH`` times the
-group's spread fails. Each task sketches its own rows first and sketches are merged after, so a hot
-group costs no more than a cold one. Limits come back to the documents by a join on the group.
+fail a document outright. Beyond them, each group of language and source has its own limits: a
+measure fails that lies further beyond the group's quartiles than ``REACH`` times their distance, or
+times the measure's least distance in ``MEASURES`` where a group hardly varies.
 
-Groups with fewer than ``LEAST`` documents use the limits of all documents. ``FLOORS`` keep the
-limits from biting where a group hardly varies: within them a measure always passes.
+Quartiles come from mergeable quantile sketches with buckets of equal ratio ``RATIO``: a value is known
+by its bucket, within half a percent. Buckets' counts add up, so each task sketches its own rows
+first, a hot group costs no more than a cold one, the sketches of a language or of everything are
+sums of its groups', and the order of merging shows nowhere: equal inputs give equal limits.
+
+A group's limits are drawn toward those of its language, and these toward those of all documents,
+as if ``PRIOR`` more documents had the latter. So small groups lean on large ones without a size at
+which they begin to count. Limits come back to the documents by a join on the group.
 
 Defined results: a null or empty text has no words and fails the fixed rule; null languages and
-sources form groups of their own; equal rows get equal verdicts; an empty table gives no rows.
+sources form groups of their own; equal rows get equal verdicts; an empty table gives no rows; of
+the documents' columns those that are called like a result are replaced.
 """
 
 from __future__ import annotations
@@ -19,17 +24,21 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql.window import Window
 
-from .common import keep, spans_of, text_bytes
+from .common import forget, keep, small, spans_of, text_bytes
 
 COUNTS = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines"]
-#: Measures of a document, and where each one always passes.
-FLOORS = {"symbol_share": (None, 0.10), "repeat_share": (None, 0.25), "dup_line_share": (None, 0.30), "word_length": (2.5, 12.0)}
+#: Measures of a document: the least distance of the quartiles that counts, and whether small values fail as well.
+MEASURES = {"symbol_share": (0.01, False), "repeat_share": (0.05, False), "dup_line_share": (0.07, False), "word_length": (0.15, True)}
 REACH = 4.0
-LEAST = 50
+PRIOR = 50
+RATIO = 1.01
+#: The bucket of values that are (nearly) nothing.
+NOTHING = -(1 << 20)
 MIN_WORDS = 50
 _SYMBOL = np.zeros(256, bool)
 _SYMBOL[list(b"#*$%&|<>")] = True
@@ -85,51 +94,78 @@ def count(df: DataFrame) -> DataFrame:
     return df.mapInArrow(run, T.StructType([*fields, *(T.StructField(x, T.LongType()) for x in COUNTS)]))
 
 
-def shares(df: DataFrame) -> DataFrame:
+def share_of() -> dict[str, Column]:
+    """Each measure by the counts."""
     words = F.greatest(F.col("n_words"), F.lit(1))
-    return df.withColumns(
-        {
-            "symbol_share": F.col("n_symbols") / F.greatest("word_chars", F.lit(1)),
-            "repeat_share": F.col("n_repeat_words") / words,
-            "dup_line_share": F.col("n_dup_lines") / F.greatest(F.col("n_lines"), F.lit(1)),
-            "word_length": F.col("word_chars") / words,
-        }
-    )
+    return {
+        "symbol_share": F.col("n_symbols") / F.greatest("word_chars", F.lit(1)),
+        "repeat_share": F.col("n_repeat_words") / words,
+        "dup_line_share": F.col("n_dup_lines") / F.greatest(F.col("n_lines"), F.lit(1)),
+        "word_length": F.col("word_chars") / words,
+    }
+
+
+def shares(df: DataFrame) -> DataFrame:
+    return df.withColumns(share_of())
+
+
+def sketched(measured: DataFrame, groups: list[str]) -> DataFrame:
+    """(groups.., measure, bucket, n): the sketch of each measure in each group."""
+    bucket = lambda m: F.when(F.col(m) < 1e-6, NOTHING).otherwise(F.ceil(F.log(F.col(m)) / F.log(F.lit(RATIO)))).cast("int")
+    each = F.explode(F.array(*(F.struct(F.lit(m).alias("measure"), bucket(m).alias("bucket")) for m in MEASURES)))
+    return measured.select(*groups, each.alias("at")).groupBy(*groups, "at.measure", "at.bucket").agg(F.count(F.lit(1)).alias("n"))
+
+
+def quartiles(sketch: DataFrame, groups: list[str]) -> DataFrame:
+    """(groups.., measure, total, q1, q3) of sketches; those of coarser groups are merged on the way."""
+    merged = sketch.groupBy(*groups, "measure", "bucket").agg(F.sum("n").alias("n"))
+    of = Window.partitionBy(*groups, "measure")
+    upto = F.sum("n").over(of.orderBy("bucket"))
+    value = F.when(F.col("bucket") == NOTHING, 0.0).otherwise(2 * F.pow(F.lit(RATIO), F.col("bucket")) / (RATIO + 1))
+    rows = merged.select(*groups, "measure", value.alias("value"), upto.alias("upto"), F.sum("n").over(of).alias("total"))
+    at = lambda q: F.min(F.when(F.col("upto") >= F.ceil(F.col("total") * q), F.col("value")))
+    return rows.groupBy(*groups, "measure").agg(F.max("total").alias("total"), at(0.25).alias("q1"), at(0.75).alias("q3"))
 
 
 def limits(measured: DataFrame, groups: list[str]) -> DataFrame:
-    """The low and high limit of each measure in each group, and one row (all groups null, _all true) over everything."""
-    sketches = [F.kll_sketch_agg_double(F.col(m)).alias(m) for m in FLOORS]
-    per = measured.groupBy(*groups).agg(F.count(F.lit(1)).alias("_n"), *sketches)
-    whole = per.agg(F.sum("_n").alias("_n"), *(F.kll_merge_agg_double(m).alias(m) for m in FLOORS)).filter("_n > 0")
-    empty = [F.lit(None).cast(measured.schema[g].dataType).alias(g) for g in groups]
-    both = per.filter(F.col("_n") >= LEAST).withColumn("_all", F.lit(False)).unionByName(whole.select(*empty, "_n", *FLOORS, F.lit(True).alias("_all")))
-    out = []
-    for m, (low, high) in FLOORS.items():
-        q1, q3 = (F.kll_sketch_get_quantile_double(m, F.lit(q)) for q in (0.25, 0.75))
-        below, above = q1 - REACH * (q3 - q1), q3 + REACH * (q3 - q1)
-        out.append((F.least(below, F.lit(low)) if low is not None else F.lit(float("-inf"))).alias(f"{m}_low"))
-        out.append(F.greatest(above, F.lit(high)).alias(f"{m}_high"))
-    return both.select(*groups, "_all", *out)
+    """(groups.., measure, low, high) of each group, drawn toward its coarser groups (the first of the columns, then all)."""
+    sketch = keep(sketched(measured, groups), "quality-sketch")
+    least = F.coalesce(*(F.when(F.col("measure") == m, F.lit(x)) for m, (x, _) in MEASURES.items()))
+    both = F.coalesce(*(F.when(F.col("measure") == m, F.lit(two)) for m, (_, two) in MEASURES.items()))
+    out = None
+    for depth in range(len(groups) + 1):
+        at = groups[:depth]
+        spread = REACH * F.greatest(F.col("q3") - F.col("q1"), least)
+        own = quartiles(sketch, at).select(*at, "measure", "total", F.when(both, F.col("q1") - spread).otherwise(float("-inf")).alias("low"), (F.col("q3") + spread).alias("high"))
+        if out is None:
+            out = own.drop("total")
+            continue
+        wide = out.withColumnsRenamed({**{g: f"_{g}" for g in at[:-1]}, "measure": "_measure", "low": "_low", "high": "_high"})
+        same = F.col("measure") == F.col("_measure")
+        for g in at[:-1]:
+            same = same & F.col(g).eqNullSafe(F.col(f"_{g}"))
+        drawn = lambda side: (F.col("total") * F.col(side) + PRIOR * F.col(f"_{side}")) / (F.col("total") + PRIOR)
+        out = own.join(wide, same).select(*at, "measure", F.when(both, drawn("low")).otherwise(float("-inf")).alias("low"), drawn("high").alias("high"))
+    out = keep(out, "quality-limits")
+    forget(sketch)
+    return out
 
 
 def judge(docs: DataFrame, groups: tuple[str, ...] = ("lang", "source")) -> DataFrame:
     """docs without text, with the counts, base_failed and kept. docs needs text and the groups' columns."""
     groups = list(groups)
-    measured = shares(keep(count(docs), "quality-counts"))
-    bounds = keep(limits(measured.filter("n_words > 0"), groups), "quality-limits")
-    named = bounds.filter("not _all").drop("_all").withColumnsRenamed({g: f"_{g}" for g in groups}).withColumn("_found", F.lit(True))
-    whole = bounds.filter("_all").drop("_all", *groups)
-    ends = [f"{m}_{side}" for m in FLOORS for side in ("low", "high")]
+    taken = {*COUNTS, "base_failed", "kept"}
+    counted = keep(count(docs.drop(*(taken - {"text", *groups}))), "quality-counts")
+    names = counted.columns
+    bounds = limits(shares(counted.filter("n_words > 0").select(*groups, *COUNTS)), groups)
+    pivoted = bounds.groupBy(*groups).agg(*(F.max(F.when(F.col("measure") == m, F.col(side))).alias(f"_{m}_{side}") for m in MEASURES for side in ("low", "high")))
+    named = pivoted.withColumnsRenamed({g: f"_of_{g}" for g in groups})
     same = F.lit(True)
     for g in groups:
-        same = same & F.col(g).eqNullSafe(F.col(f"_{g}"))
-    rest = whole.first()
-    joined = measured.join(named, same, "left")
+        same = same & F.col(g).eqNullSafe(F.col(f"_of_{g}"))
+    joined = counted.join(small(named, 200), same, "left")
     fine = F.lit(True)
-    for m in FLOORS:
-        low, high = (F.when(F.col("_found"), F.col(f"{m}_{side}")).otherwise(F.lit(None if rest is None else rest[f"{m}_{side}"]).cast("double")) for side in ("low", "high"))
-        fine = fine & F.coalesce(F.col(m).between(low, high), F.lit(True))
+    for m, value in share_of().items():
+        fine = fine & F.coalesce(value.between(F.col(f"_{m}_low"), F.col(f"_{m}_high")), F.lit(True))
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
-    judged = joined.withColumn("base_failed", failed).withColumn("kept", ~F.col("base_failed") & fine)
-    return judged.drop(*FLOORS, *ends, "_found", *(f"_{g}" for g in groups))
+    return joined.select(*names, failed.alias("base_failed"), (~failed & fine).alias("kept"))
