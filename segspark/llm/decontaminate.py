@@ -3,22 +3,26 @@
 Texts and items become words (runs of letters and digits, lower-cased). For each item, windows of
 its number of words slide over a document. A window's SimHash adds up the signs of its shingles'
 hashes, each shingle weighted by its count; prefix sums over the document give any window's sums by
-one subtraction. Candidates come from an inverted index of the items' exact shingles, in place of a
-multi-index. Their fingerprints are cut into ``PARTS`` parts, and two fingerprints within ``RADIUS``
-bits must agree within ``RADIUS // PARTS`` bits in some part; that is asked before the whole
-radius. What is found is confirmed by the weighted Jaccard similarity of the shingle counts
-(sum of minima over sum of maxima).
+one subtraction.
 
-A window that shares no shingle with an item has similarity 0 with it, so only windows that hold
-some shingle of the benchmark are fingerprinted; this loses nothing. ``RADIUS`` is four deviations
-beyond the bits expected to differ at the threshold.
+Candidates come from a multi-index over the items' fingerprints. They are cut into ``PARTS`` parts of
+16 bits, and two fingerprints within ``RADIUS`` bits agree within ``NEAR`` = RADIUS // PARTS bits in some
+part. Each part has a table from a value to the items whose part differs from it by at most
+``STORED`` bits; a window looks up its own value and all values up to ``NEAR - STORED`` bits from it.
+So every item within the radius is met, whatever its distance is made of. What is met is confirmed
+by the weighted Jaccard similarity of the shingle counts (sum of minima over sum of maxima).
+
+A window that holds no shingle of any item of its length has similarity 0 with all of them and is
+not looked up; this loses nothing. ``RADIUS`` is three deviations beyond the bits expected to differ at
+the threshold (a pair there is within it with probability 0.998, more similar ones more often).
 
 The benchmark is sent to all tasks if it has at most ``MOST_WORDS`` words; a larger one is taken in
 parts of that size, one pass over the documents each.
 
 Defined results: null or empty texts match nothing; an item with fewer words than a shingle takes
 has its whole sequence as its only shingle, and an item without words matches nothing; equal items
-all match; rows with equal ids are judged each for itself; an empty benchmark marks nothing.
+all match; rows with equal ids are judged each for itself; an empty benchmark marks nothing; a
+column ``leaks`` of the documents is replaced, all others pass through.
 """
 
 from __future__ import annotations
@@ -37,12 +41,21 @@ from .common import mix64, spans_of, text_bytes
 
 SHINGLE = 5
 SHARE = 80
-BITS, PARTS = 64, 4
-RADIUS = 23
+BITS, PARTS = 128, 8
+RADIUS = 31
+NEAR, STORED = RADIUS // PARTS, 1
+#: Starts of windows that are handled at a time.
+BLOCK = 1 << 15
 MOST_WORDS = 4_000_000
 _WORD = re.compile(r"[^\W_]+")
 _STEP = np.uint64(0x9E3779B97F4A7C15)
-_BIT = np.arange(BITS, dtype=np.uint64)
+_BIT = np.arange(64, dtype=np.uint64)
+
+
+def masks(bits: int) -> np.ndarray:
+    """All 16-bit values with at most so many bits set."""
+    every = np.arange(1 << 16, dtype=np.uint16)
+    return every[np.bitwise_count(every) <= bits]
 
 
 class Words(dict):
@@ -70,12 +83,15 @@ def shingles(h: np.ndarray, size: int) -> np.ndarray:
 
 
 def signs(shingle: np.ndarray) -> np.ndarray:
-    """+1 or -1 for each bit of each shingle's hash."""
-    return (((mix64(shingle)[:, None] >> _BIT) & np.uint64(1)).astype(np.int32) << 1) - 1
+    """+1 or -1 for each bit of each shingle's fingerprint."""
+    words = [mix64(shingle ^ np.uint64(i)) for i in range(BITS // 64)]
+    bits = np.concatenate([(w[:, None] >> _BIT) & np.uint64(1) for w in words], 1)
+    return (bits.astype(np.int32) << 1) - 1
 
 
 def fingerprint(sums: np.ndarray) -> np.ndarray:
-    return ((sums > 0).astype(np.uint64) << _BIT).sum(-1, dtype=np.uint64)
+    """The fingerprints (rows of PARTS 16-bit values) of rows of sums."""
+    return np.packbits(sums > 0, axis=-1, bitorder="little").view(np.uint16)
 
 
 class Items:
@@ -84,89 +100,108 @@ class Items:
     def __init__(self, rows: list[tuple[int, str | None]]):
         words = Words()
         self.key, self.n, self.size, self.count, prints = [], [], [], [], []
-        where: dict[int, set[int]] = defaultdict(set)
+        lengths: dict[int, dict[int, set[int]]] = defaultdict(lambda: defaultdict(set))
         for key, text in rows:
             h = words.of(text)
             if not len(h):
                 continue
             size = min(SHINGLE, len(h))
             s = shingles(h, size)
-            item = len(self.key)
             self.key.append(key), self.n.append(len(h)), self.size.append(size), self.count.append(Counter(s.tolist()))
             prints.append(fingerprint(signs(s).sum(0)))
             for x in s.tolist():
-                where[x].add(item)
-        self.prints = np.array(prints, np.uint64)
-        self.sizes = sorted(set(self.size))
-        self.where = {x: sorted(items) for x, items in where.items()}
-        self.known = {size: np.array(sorted(x for i, c in enumerate(self.count) if self.size[i] == size for x in c), np.uint64) for size in self.sizes}
+                lengths[size][x].add(len(h))
+        self.prints = np.array(prints, np.uint16).reshape(-1, PARTS)
+        self.n = np.array(self.n, np.int64)
+        # The shingles of each size, and the lengths of the items that hold them.
+        self.known, self.first, self.lengths = {}, {}, {}
         self.maybe = np.zeros(1 << 20, bool)
-        for x in self.where:
-            self.maybe[x & ((1 << 20) - 1)] = True
-        width = BITS // PARTS
-        self.index = []
+        for size, held in lengths.items():
+            self.known[size] = known = np.array(sorted(held), np.uint64)
+            each = [sorted(held[x]) for x in known.tolist()]
+            self.first[size] = np.r_[0, np.cumsum([len(x) for x in each])]
+            self.lengths[size] = np.array([n for x in each for n in x], np.int64)
+            self.maybe[(known & np.uint64((1 << 20) - 1)).astype(np.int64)] = True
+        # The multi-index: for each part, the items near each value, one value after another.
+        self.table = []
         for part in range(PARTS):
-            value = (self.prints >> np.uint64(part * width)) & np.uint64((1 << width) - 1)
-            self.index.append(value.astype(np.uint32))
-        self.width = width
-
-    def near(self, prints: np.ndarray, items: np.ndarray) -> np.ndarray:
-        """Whether prints[i] is within the radius of item items[i], asking the parts first."""
-        some = np.zeros(len(prints), bool)
-        for part in range(PARTS):
-            value = ((prints >> np.uint64(part * self.width)) & np.uint64((1 << self.width) - 1)).astype(np.uint32)
-            some |= np.bitwise_count(value ^ self.index[part][items]) <= RADIUS // PARTS
-        out = np.zeros(len(prints), bool)
-        at = np.flatnonzero(some)
-        out[at] = np.bitwise_count(prints[at] ^ self.prints[items[at]]) <= RADIUS
-        return out
+            value = (self.prints[:, part, None] ^ masks(STORED)).reshape(-1)
+            item = np.repeat(np.arange(len(self.key), dtype=np.int32), len(masks(STORED)))
+            order = np.argsort(value, kind="stable")
+            self.table.append((np.r_[0, np.cumsum(np.bincount(value, minlength=1 << 16))], item[order]))
+
+    def near(self, prints: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+        """(position in prints, item) of all items of n words within the radius."""
+        probes, found = masks(NEAR - STORED), []
+        for part, (first, item) in enumerate(self.table):
+            value = (prints[:, part, None] ^ probes).astype(np.int64)
+            times = first[value + 1] - first[value]
+            at = np.repeat(np.arange(len(prints)), times.sum(1))
+            begin, times = first[value].reshape(-1), times.reshape(-1)
+            within = np.arange(len(at)) - np.repeat(np.cumsum(times) - times, times)
+            met = item[np.repeat(begin, times) + within]
+            fits = self.n[met] == n
+            found.append(at[fits] * len(self.key) + met[fits])
+        met = np.unique(np.concatenate(found))
+        at, item = met // max(len(self.key), 1), met % max(len(self.key), 1)
+        close = np.bitwise_count(prints[at] ^ self.prints[item]).sum(1) <= RADIUS
+        return at[close], item[close]
+
+    def hits(self, s: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
+        """Places of s that hold a shingle of the benchmark, and the shingles' places among all known."""
+        places = np.flatnonzero(self.maybe[(s & np.uint64((1 << 20) - 1)).astype(np.int64)])
+        known = self.known[size]
+        at = np.minimum(np.searchsorted(known, s[places]), len(known) - 1)
+        same = known[at] == s[places]
+        return places[same], at[same]
 
     def likely(self, h: np.ndarray, ends: np.ndarray) -> np.ndarray:
         """Which of the texts, one after another in h, hold a shingle of the benchmark (or nearly: one may straddle texts)."""
         out = np.zeros(len(ends), bool)
-        for size in self.sizes:
-            s = shingles(h, size)
-            hits = np.flatnonzero(self.maybe[(s & np.uint64((1 << 20) - 1)).astype(np.int64)])
-            known = self.known[size]
-            at = np.minimum(np.searchsorted(known, s[hits]), len(known) - 1)
-            out[np.searchsorted(ends, hits[known[at] == s[hits]], side="right")] = True
+        for size in self.known:
+            places, _ = self.hits(shingles(h, size), size)
+            out[np.searchsorted(ends, places, side="right")] = True
         return np.flatnonzero(out)
 
+    def starts(self, s: np.ndarray, size: int) -> dict[int, np.ndarray]:
+        """By number of words, the starts of the windows that hold a shingle of an item with so many words."""
+        places, at = self.hits(s, size)
+        first = self.first[size]
+        times = first[at + 1] - first[at]
+        within = np.arange(times.sum()) - np.repeat(np.cumsum(times) - times, times)
+        n, places = self.lengths[size][np.repeat(first[at], times) + within], np.repeat(places, times)
+        out = {}
+        for words in np.unique(n).tolist():
+            span = words - size  # a window of so many words holds span + 1 shingles
+            last = max(len(s) - 1 - span, 0)
+            here = np.minimum(places[n == words], last + span)
+            edge = np.zeros(last + 2, np.int64)
+            np.add.at(edge, np.maximum(here - span, 0), 1)
+            np.add.at(edge, np.minimum(here, last) + 1, -1)
+            out[words] = np.flatnonzero(np.cumsum(edge) > 0)
+        return out
+
     def search(self, h: np.ndarray) -> list[tuple[int, int, int, float]]:
         """(item, first word, words, similarity) of the best window for each item found in a text's word hashes."""
-        found = {}
-        for size in self.sizes:
+        found: dict[int, tuple[int, int, float]] = {}
+        for size in self.known:
             s = shingles(h, size)
-            if not len(s):
-                continue
-            known = self.known[size]
-            at = np.minimum(np.searchsorted(known, s), len(known) - 1)
-            hits = np.flatnonzero(known[at] == s)
-            if not len(hits):
-                continue
-            wanted: dict[int, list[int]] = defaultdict(list)
-            for p in hits.tolist():
-                for item in self.where[int(s[p])]:
-                    if self.size[item] == size:
-                        wanted[item].append(p)
-            sums = np.zeros((len(s) + 1, BITS), np.int32)
-            np.cumsum(signs(s), 0, out=sums[1:])
-            starts, items = [], []
-            for item, places in wanted.items():
-                span = self.n[item] - size  # a window of n words holds span + 1 shingles
-                last = max(len(s) - 1 - span, 0)
-                reach = {min(max(p - back, 0), last) for p in places for back in range(span + 1)}
-                starts += sorted(reach)
-                items += [item] * len(reach)
-            starts, items = np.array(starts), np.array(items)
-            stops = np.minimum(starts + np.array(self.n)[items] - size + 1, len(s))
-            good = self.near(fingerprint(sums[stops] - sums[starts]), items)
-            for a, b, item in zip(starts[good].tolist(), stops[good].tolist(), items[good].tolist(), strict=True):
-                mine, other = Counter(s[a:b].tolist()), self.count[item]
-                low = sum(min(n, other[x]) for x, n in mine.items() if x in other)
-                high = b - a + sum(other.values()) - low
-                if 100 * low >= SHARE * high and low / high > found.get(item, (0, 0, 0.0))[2]:
-                    found[item] = (a, b - a + size - 1, low / high)
+            for words, starts in (self.starts(s, size) if len(s) else {}).items():
+                while len(starts):
+                    a = int(starts[0])
+                    some = starts[: np.searchsorted(starts, a + BLOCK)]
+                    starts = starts[len(some) :]
+                    piece = s[a : int(some[-1]) + words - size + 1]
+                    sums = np.zeros((len(piece) + 1, BITS), np.int32)
+                    np.cumsum(signs(piece), 0, out=sums[1:])
+                    stops = np.minimum(some + words - size + 1, len(s))
+                    at, item = self.near(fingerprint(sums[stops - a] - sums[some - a]), words)
+                    for b, e, i in zip(some[at].tolist(), stops[at].tolist(), item.tolist(), strict=True):
+                        mine, other = Counter(s[b:e].tolist()), self.count[i]
+                        low = sum(min(x, other[w]) for w, x in mine.items() if w in other)
+                        high = e - b + sum(other.values()) - low
+                        if 100 * low >= SHARE * high and low / high > found.get(i, (0, 0, 0.0))[2]:
+                            found[i] = (b, e - b + size - 1, low / high)
         return [(self.key[i], a, n, share) for i, (a, n, share) in sorted(found.items())]
 
 
@@ -188,7 +223,7 @@ def parts_of(benchmark: DataFrame, key: str, text: str) -> list[list[tuple[int,
 
 def matches(docs: DataFrame, benchmark: DataFrame, item_key: str = "item_id", item_text: str = "text") -> DataFrame:
     """docs (with column text) and, in ``leaks``, each benchmark item found: its best window and similarity."""
-    out, made = docs, []
+    out, made = docs.drop("leaks"), []
     for i, rows in enumerate(parts_of(benchmark, item_key, item_text)):
         shared = docs.sparkSession.sparkContext.broadcast(Items(rows))
 
