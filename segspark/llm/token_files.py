@@ -81,7 +81,7 @@ class Encoder:
     non-blank character into a following blank, a lone line break between two such characters is a
     match by itself, and so is a run of letters with the blank before it. So the ids of a text whose
     blanks and line breaks all stand alone are those of its words, with or without a blank before
-    them, and of its line breaks. Other texts are encoded whole.
+    them, and of its line breaks. Other texts, and those that hold a special token, are encoded whole.
     """
 
     MEMORY = 1_000_000
@@ -95,7 +95,8 @@ class Encoder:
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         self.code = Tokenizer.from_file(path)
-        self.code.encode_special_tokens = True
+        # A special token's own text is that token, as in the library's plain call; it may hold blanks, so no word is taken out of it.
+        self.special = [x.content for x in self.code.get_added_tokens_decoder().values()]
         self.kind = kind
         self.seen: tuple[dict, dict] = ({}, {})  # without and with a blank before the word
         self.line, *marks = self.whole(["\n", *self.MARKS])
@@ -129,9 +130,9 @@ class Encoder:
         seen.update(zip(rest, self.whole([" " * blank + w for w in rest]), strict=True))
 
     def __call__(self, texts: list[str]) -> list[bytes]:
-        split = [[line.split(" ") for line in t.split("\n")] for t in texts]
+        split = [None if any(x in t for x in self.special) else [line.split(" ") for line in t.split("\n")] for t in texts]
         first, later = set(), set()
-        for lines in split:
+        for lines in filter(None, split):
             for words in lines:
                 first.add(words[0])
                 later.update(words[1:])
@@ -144,6 +145,9 @@ class Encoder:
         head, tail = (x.__getitem__ for x in self.seen)
         out, rest = [b""] * len(texts), []
         for i, lines in enumerate(split):
+            if lines is None:
+                rest.append(i)
+                continue
             try:
                 out[i] = self.line.join([head(words[0]) + b"".join(map(tail, words[1:])) for words in lines])
             except KeyError:
