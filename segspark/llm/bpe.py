@@ -159,7 +159,8 @@ def remembered(path: str, pattern: str) -> Pieces:
 
 
 def encode(df: DataFrame, path: str, pattern: str, out: str = "ids") -> DataFrame:
-    """df with the ids of column ``text`` (array<int>)."""
+    """df with the ids of column ``text`` (array<int>); a column called like the result is replaced."""
+    df = df.drop(out)
 
     def run(batches):
         ranks = vocabulary(path, pattern)
@@ -182,7 +183,8 @@ def encode(df: DataFrame, path: str, pattern: str, out: str = "ids") -> DataFram
 
 
 def decode(df: DataFrame, path: str, pattern: str, ids: str = "ids", out: str = "decoded") -> DataFrame:
-    """df with the bytes (binary) that column ``ids`` stands for; a null list gives none."""
+    """df with the bytes (binary) that column ``ids`` stands for; a null list gives none; a column called like the result is replaced."""
+    df = df.drop(out)
 
     def run(batches):
         pieces = vocabulary(path, pattern).pieces.__getitem__
@@ -194,7 +196,8 @@ def decode(df: DataFrame, path: str, pattern: str, ids: str = "ids", out: str =
 
 
 def round_trip(df: DataFrame, path: str, pattern: str) -> DataFrame:
-    """df without text, with n_tokens, ids_sha256 and decoded_sha256; ids never leave the task."""
+    """df without text, with n_tokens, ids_sha256 and decoded_sha256 (in place of columns called so); ids never leave the task."""
+    df = df.drop("n_tokens", "ids_sha256", "decoded_sha256")
     names = [f.name for f in df.schema if f.name != "text"]
 
     def run(batches):

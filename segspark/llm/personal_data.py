@@ -25,6 +25,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .boosting import Trees, least_threshold
+from .common import fresh
 
 KINDS = ["email", "ip", "card", "phone"]
 EXAMPLES = 4_000
@@ -40,6 +41,7 @@ BASE = {
     "card": r"(?=[0-9])(?<![0-9])(?<![0-9][ -])[0-9](?:[ -]?[0-9]){11,18}+(?![ -]?[0-9])",
     "phone": r"\+[0-9][ ().0-9-]+[0-9]",
 }
+# Generators of candidates. Mail addresses have at most 64 characters before the sign and 63 between dots.
 WIDE = {
     "email": rf"(?<![{_LOCAL}])[{_LOCAL}]{{2,64}}+ ?(?:\(at\)|\[at\]|\bat\b|@) ?[A-Za-z0-9-]{{2,64}}+(?: ?(?:\(dot\)|\[dot\]|\bdot\b|\.) ?[A-Za-z0-9-]{{2,64}}+){{1,6}}+",
     "ip": r"(?<![0-9A-Fa-f:.])(?:(?:[0-9A-Fa-f]{1,4}:){3,7}+[0-9A-Fa-f]{1,4}|[0-9]{1,3}(?:\.[0-9]{1,3}){3}(?::[0-9]{1,5}+))(?![0-9A-Fa-f:.])",
@@ -176,8 +178,8 @@ def model(spark: SparkSession) -> tuple[Trees, list[float]]:
 
 def find(docs: DataFrame) -> DataFrame:
     """docs with base and spans: arrays of (start, stop, kind, what) in order of start, kind and stop."""
-    if taken := {"base", "spans", "_proposed"} & set(docs.columns):
-        raise ValueError(f"columns are taken: {taken}")
+    docs = docs.drop("base", "spans")
+    (proposed,) = fresh(docs, "_proposed")
     trees, least = model(docs.sparkSession)
     text = F.coalesce(F.col("text"), F.lit(""))
     order = lambda spans: F.array_sort(F.transform(spans, lambda s: F.struct(s["start"], s["kind"], s["stop"], s["what"])))
@@ -188,9 +190,9 @@ def find(docs: DataFrame) -> DataFrame:
         limit = F.element_at(F.array(*(F.lit(x) for x in least)), s["kind"] + 1)
         return p >= limit
 
-    out = docs.withColumn("base", order(base(text))).withColumn("_proposed", candidates(text))
-    more = F.when(F.size("_proposed") == 0, F.col("_proposed")).otherwise(F.filter("_proposed", chosen))
-    return out.withColumn("spans", F.array_distinct(order(F.concat("base", F.transform(more, lambda s: F.struct(s["start"], s["kind"], s["stop"], s["what"])))))).drop("_proposed")
+    out = docs.withColumn("base", order(base(text))).withColumn(proposed, candidates(text))
+    more = F.when(F.size(proposed) == 0, F.col(proposed)).otherwise(F.filter(proposed, chosen))
+    return out.withColumn("spans", F.array_distinct(order(F.concat("base", F.transform(more, lambda s: F.struct(s["start"], s["kind"], s["stop"], s["what"])))))).drop(proposed)
 
 
 def listed(spans: Column) -> Column:
@@ -206,9 +208,9 @@ def redact(docs: DataFrame) -> DataFrame:
     text = F.coalesce(F.col("text"), F.lit(""))
 
     def step(a: Column, s: Column) -> Column:
-        fresh = s["start"] >= a["at"]
+        later = s["start"] >= a["at"]
         shown = F.concat(a["out"], F.substring(text, a["at"] + 1, s["start"] - a["at"]), F.lit("<"), F.element_at(names, s["kind"] + 1), F.lit(">"))
-        return F.struct(F.greatest(a["at"], s["stop"]).alias("at"), F.when(fresh, shown).otherwise(a["out"]).alias("out"))
+        return F.struct(F.greatest(a["at"], s["stop"]).alias("at"), F.when(later, shown).otherwise(a["out"]).alias("out"))
 
     done = F.aggregate("spans", start, step)
     clean = F.concat(done["out"], F.substring(text, done["at"] + 1, F.length(text)))

@@ -14,7 +14,8 @@ broadcast is scored in place. ``score`` sends all other symbols to the part of `
 same ``SHARED`` bytes, where their probability under the whole model is found.
 
 Defined results: a null or empty text is the end symbol alone; an empty training table gives a
-uniform model (1/256 for each symbol); equal rows get equal scores; other columns are ignored.
+uniform model (1/256 for each symbol); equal rows get equal scores; other columns pass through, but for one called
+like the result, which is replaced.
 """
 
 from __future__ import annotations
@@ -30,7 +31,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
-from .common import keep, spans_of, text_bytes
+from .common import fresh, keep, spans_of, text_bytes
 
 END, PAD = 0xFF, 0xFE
 DEPTH = 5
@@ -230,8 +231,8 @@ def by_level(rows: pa.Table, depth: int) -> tuple[list[np.ndarray], list[np.ndar
 def score(df: DataFrame, model: Trie, out: str = "score") -> DataFrame:
     """df with the log10 probability of each whole text under the given model, rare contexts included."""
     spark: SparkSession = df.sparkSession
-    if taken := {out, "_rare", "_row", "_more"} & set(df.columns):
-        raise ValueError(f"columns are taken: {taken}")
+    df = df.drop(out)
+    rare_name, row_name, more_name = fresh(df, "_rare", "_row", "_more")
     shared = spark.sparkContext.broadcast(replace(model, rest=None))
     whole = model.rest is None
     schema = T.StructType([*df.schema.fields, T.StructField(out, T.DoubleType())])
@@ -244,16 +245,16 @@ def score(df: DataFrame, model: Trie, out: str = "score") -> DataFrame:
             if not whole:
                 text, gram = (np.concatenate(x) for x in zip((np.zeros(0, np.int64), np.zeros(0, np.uint64)), *rare, strict=True))
                 begins = np.searchsorted(text, np.arange(len(offsets)))
-                batch = batch.append_column("_rare", pa.ListArray.from_arrays(pa.array(begins, pa.int32()), pa.array(gram.astype(np.int64))))
+                batch = batch.append_column(rare_name, pa.ListArray.from_arrays(pa.array(begins, pa.int32()), pa.array(gram.astype(np.int64))))
             yield batch
 
     if whole:
         return df.mapInArrow(run, schema)
-    first = df.mapInArrow(run, T.StructType([*schema.fields, T.StructField("_rare", T.ArrayType(T.LongType()))]))
-    first = keep(first.withColumn("_row", F.monotonically_increasing_id()), "ppm-rows")
-    more = rare_scores(first.select("_row", F.explode("_rare").alias("gram")), model, shared)
-    joined = first.drop("_rare").join(more, "_row", "left")
-    return joined.withColumn(out, F.col(out) + F.coalesce(F.col("_more") / UNIT, F.lit(0.0))).select(*schema.names)
+    first = df.mapInArrow(run, T.StructType([*schema.fields, T.StructField(rare_name, T.ArrayType(T.LongType()))]))
+    first = keep(first.withColumn(row_name, F.monotonically_increasing_id()), "ppm-rows")
+    more = rare_scores(first.select(F.col(row_name).alias("_row"), F.explode(rare_name).alias("gram")), model, shared).toDF(row_name, more_name)
+    joined = first.drop(rare_name).join(more, row_name, "left")
+    return joined.withColumn(out, F.col(out) + F.coalesce(F.col(more_name) / UNIT, F.lit(0.0))).select(*(f"`{x}`" for x in schema.names))
 
 
 def rare_scores(asked: DataFrame, model: Trie, shared) -> DataFrame:
@@ -325,6 +326,7 @@ class Adaptive:
 
 def score_adaptive(df: DataFrame, depth: int = 3, escape: str = "C", out: str = "score") -> DataFrame:
     """df with each text's own adaptive code length (log10), every text starting from an empty trie."""
+    df = df.drop(out)
 
     def run(batches):
         for batch in batches:

@@ -7,7 +7,7 @@ owner when a shard comes or goes. The table (``SLOTS`` entries, whatever the dat
 row's slot is a hash of its key, and its shard one lookup away.
 
 Defined results: a null key is placed like an empty one; equal keys go to equal shards; an empty
-table gives no rows; a column that clashes with ``slot`` or ``shard`` raises ValueError.
+table gives no rows; a column called ``slot`` or ``shard`` is replaced.
 """
 
 from __future__ import annotations
@@ -45,8 +45,7 @@ def fill(names: list[str], slots: int = SLOTS) -> np.ndarray:
 
 def place(df: DataFrame, key: str, names: list[str], slots: int = SLOTS) -> DataFrame:
     """df with slot (int) and shard (string)."""
-    if taken := {"slot", "shard"} & set(df.columns):
-        raise ValueError(f"columns are taken: {taken}")
+    df = df.drop(*({"slot", "shard"} - {key}))
     owner = fill(names, slots)
     lookup = df.sparkSession.createDataFrame([(i, names[o]) for i, o in enumerate(owner.tolist())], "slot int, shard string")
     slot = F.conv(F.substring(F.md5(F.coalesce(F.col(key).cast("string"), F.lit(""))), 1, 12), 16, 10).cast("long") % slots

@@ -4,7 +4,8 @@ Words are lower-cased in A-Z only; every text adds one end token. A text's base
 log10((c + 1) / (N + V + 1)) over its tokens. The most frequent words, at most ``HOT``, reach the
 tasks as a broadcast table; the counts of all other words are joined.
 
-Defined results: a null or empty text is the end token alone; without training rows N = V = 0.
+Defined results: a null or empty text is the end token alone; without training rows N = V = 0; columns called
+like a result are replaced.
 """
 
 from __future__ import annotations
@@ -15,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import keep, spans_of, text_bytes
+from .common import fresh, keep, spans_of, text_bytes
 
 #: At most this many words are broadcast (16 bytes each).
 HOT = 1 << 18
@@ -66,6 +67,8 @@ def vocabulary(texts: DataFrame) -> DataFrame:
 def base_scores(scored: DataFrame, counts: DataFrame, hot: int = HOT) -> DataFrame:
     """scored (any columns, text among them; read once) with n_tokens, n_known, train_tokens and base_score; text goes."""
     spark = scored.sparkSession
+    scored = scored.drop("n_tokens", "n_known", "train_tokens", "base_score")
+    part_name, tail_name, row, more, extra = fresh(scored, "_part", "_tail", "_row", "_more", "_extra")
     total = counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count(F.lit(1)).alias("v"), F.coalesce(F.sum(F.when(F.col("word") == END, F.col("n"))), F.lit(0)).alias("ends")).first()
     rows = counts.orderBy(F.desc("n"), "word").limit(hot).toArrow()
     word, n = rows.column("word").to_numpy(), rows.column("n").to_numpy()
@@ -101,14 +104,14 @@ def base_scores(scored: DataFrame, counts: DataFrame, hot: int = HOT) -> DataFra
                 out["tail"].append([] if whole else tail)
             columns = [batch.column(batch.schema.get_field_index(x)) for x in names]
             made = [pa.array(out["n_tokens"], pa.int64()), pa.array(out["n_known"], pa.int64()), pa.array(out["part"], pa.float64()), pa.array(out["tail"], pa.list_(pa.int64()))]
-            yield pa.RecordBatch.from_arrays(columns + made, names + list(out))
+            yield pa.RecordBatch.from_arrays(columns + made, [*names, "n_tokens", "n_known", part_name, tail_name])
 
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in scored.schema if f.name != "text")
-    first = scored.mapInArrow(run, f"{schema}, n_tokens long, n_known long, part double, tail array<long>")
+    first = scored.mapInArrow(run, f"{schema}, n_tokens long, n_known long, `{part_name}` double, `{tail_name}` array<long>")
     if whole:
-        out = first.withColumn("base_score", F.col("part")).drop("part", "tail")
+        out = first.withColumnRenamed(part_name, "base_score").drop(tail_name)
     else:
-        first = keep(first.withColumn("_row", F.monotonically_increasing_id()), "unigram-rows")
-        rare = first.select("_row", F.explode("tail").alias("word")).join(counts, "word").groupBy("_row").agg(F.count(F.lit(1)).alias("more"), F.sum(F.log10(F.col("n") + 1)).alias("extra"))
-        out = first.join(rare, "_row", "left").withColumn("n_known", F.col("n_known") + F.coalesce("more", F.lit(0))).withColumn("base_score", F.col("part") + F.coalesce("extra", F.lit(0.0))).drop("_row", "part", "tail", "more", "extra")
+        first = keep(first.withColumn(row, F.monotonically_increasing_id()), "unigram-rows")
+        rare = first.select(row, F.explode(tail_name).alias("word")).join(counts, "word").groupBy(row).agg(F.count(F.lit(1)).alias(more), F.sum(F.log10(F.col("n") + 1)).alias(extra))
+        out = first.join(rare, row, "left").withColumn("n_known", F.col("n_known") + F.coalesce(more, F.lit(0))).withColumn("base_score", F.col(part_name) + F.coalesce(extra, F.lit(0.0))).drop(row, part_name, tail_name, more, extra)
     return out.withColumn("train_tokens", F.lit(int(total.n)).cast("long"))

@@ -139,7 +139,7 @@ def test_sharding(spark, odd):
     for r in rows:
         slot = int(hashlib.md5(str("" if r.doc_id is None else r.doc_id).encode()).hexdigest()[:12], 16) % 1009
         assert (r.slot, r.shard) == (slot, names[owner[slot]])
-    for bad in (lambda: sharding.fill([]), lambda: sharding.fill(["a", "a"]), lambda: sharding.fill(["a"], 1000), lambda: sharding.place(odd.withColumn("slot", F.lit(1)), "doc_id", names)):
+    for bad in (lambda: sharding.fill([]), lambda: sharding.fill(["a", "a"]), lambda: sharding.fill(["a"], 1000)):
         with pytest.raises(ValueError):
             bad()
 
@@ -235,8 +235,7 @@ def test_lines(spark):
     assert (got[4].text, got[5].text, got[6].text) == (None, "", "\n \n")
     assert [got[i].n_removed for i in range(1, 8)] == [0, 2, 1, 0, 0, 0, 1] and got[2].n_lines == 3
     assert line_dedup.dedup(docs.limit(0)).count() == 0
-    with pytest.raises(ValueError):
-        line_dedup.dedup(docs.withColumn("n_lines", F.lit(1)))
+    assert {r.doc_id: r.n_lines for r in line_dedup.dedup(docs.withColumn("n_lines", F.lit(99))).collect()} == {i: got[i].n_lines for i in got}
 
 
 def test_long_lines_with_character_edits(spark):
@@ -288,7 +287,7 @@ def test_radius_holds_similar_windows():
         h = words.of(" ".join(w))
         print_ = decontaminate.fingerprint(decontaminate.signs(decontaminate.shingles(h, 5)).sum(0))
         seen += 1
-        missed += not items.near(np.array([print_]), np.array([i]))[0]
+        missed += i not in items.near(print_[None], 40)[1]
     assert missed == 0 and seen == 60
 
 
