@@ -32,7 +32,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import Scratch, forget, keep
+from .common import Scratch, forget, keep, small
 
 #: Pairs of further hubs in a group; groups of up to 2 * SECOND + 1 members need no third step.
 SECOND = 3
@@ -132,20 +132,22 @@ def deviating_alike(members: DataFrame, with_sets: Callable[[DataFrame], DataFra
     return pairs.select(F.least("id_s", "id_t").alias("id_a"), F.greatest("id_s", "id_t").alias("id_b")).distinct()
 
 
-def link(rows: DataFrame, features: DataFrame, fits: Callable, with_sets: Callable[[DataFrame], DataFrame], share: int, start: int = 3, lots: int = 3) -> DataFrame:
+def link(rows: DataFrame, features: DataFrame, fits: Callable, with_sets: Callable[[DataFrame], DataFrame], share: int, start: int = 3, lots: int = 3, ready: Callable[[DataFrame], None] | None = None) -> DataFrame:
     """(id, label) of every id with a verified link. Kept; the caller forgets it.
 
     rows: (key, t, id), t the number of the key's table; features: one row for each id; fits(a, b):
     what a pair must show to be checked at all, where a and b give a feature's column by name;
-    with_sets: pairs (a, b, ...) to the same with the full sets x of a and y of b.
+    with_sets: pairs (a, b, ...) to the same with the full sets x of a and y of b; ready: is given all
+    (id) that may be asked for, before any pair is.
 
     The first ``start`` tables alone are linked before the others, so that a large group of like
     copies is one component by the time all tables are looked at.
     """
     names = [c for c in features.columns if c != "id"]
+    held: list[DataFrame] = []
 
     def sided(side: str) -> DataFrame:
-        return features.select(F.col("id").alias(f"id_{side}"), *(F.col(c).alias(f"{c}_{side}") for c in names))
+        return held[0].select(F.col("id").alias(f"id_{side}"), *(F.col(c).alias(f"{c}_{side}") for c in names))
 
     def of(side: str) -> Callable[[str], Column]:
         return lambda c: F.col(f"{c}_{side}")
@@ -162,14 +164,16 @@ def link(rows: DataFrame, features: DataFrame, fits: Callable, with_sets: Callab
         def ends(pairs: DataFrame) -> DataFrame:
             return pairs.select(F.col("hub").alias("id_a"), F.col("id").alias("id_b"))
 
-        # Tables go in lots, so that the exchanges of one are gone before the next begins.
-        held = []
+        # Tables go in lots, so that the exchanges of one are gone before the next begins. Most keys are met once; those of
+        # buckets go to the rows of all, by broadcast while they are few.
+        parts = []
         for lot in range(lots):
             part = rows.filter(F.col("t") % lots == lot)
-            several = part.groupBy("key").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
-            held.append(scratch.keep(part.join(several, "key"), "buckets"))
-        every = held[0]
-        for lot in held[1:]:
+            several = scratch.keep(part.groupBy("key").agg(F.count(F.lit(1)).alias("n")).filter("n > 1"), "keys")
+            parts.append(scratch.keep(part.join(small(several, 40), "key"), "buckets"))
+            scratch.drop(several)
+        every = parts[0]
+        for lot in parts[1:]:
             every = every.union(lot)
         # A bucket's hub is the member that meets most others over all tables: the likeliest centre of a group of copies.
         met = every.groupBy("id").agg(F.sum("n").alias("met"))
@@ -178,7 +182,11 @@ def link(rows: DataFrame, features: DataFrame, fits: Callable, with_sets: Callab
         hubs = ranked.groupBy("key").agg(F.max_by("id", order).alias("hub"))
         shared = ranked.join(hubs, "key").filter("id <> hub").groupBy("hub", "id").agg(F.min("t").alias("t"))
         shared = scratch.keep(shared, "groups")
-        scratch.drop(ranked, *held)
+        scratch.drop(ranked, *parts)
+        ids = scratch.keep(shared.select(F.explode(F.array("hub", "id")).alias("id")).distinct(), "ids")
+        held.append(scratch.keep(features.join(small(ids, 24), "id", "left_semi"), "features"))
+        if ready:
+            ready(ids)
         edges = checked(ends(shared.filter(F.col("t") < start)))
         labels = components(edges)
         scratch.frames.append(labels)
