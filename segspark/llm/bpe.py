@@ -27,7 +27,7 @@ from .common import spans_of, text_bytes
 NONE = 1 << 40
 FREE = NONE << 32
 #: Matches that a task remembers; they are forgotten together when there are more.
-MEMORY = 800_000
+MEMORY = 400_000
 
 
 class Ranks:
@@ -130,7 +130,7 @@ class Pieces(dict):
         for match in self.find(text):
             made = self.matches.get(match)
             if made is None:
-                if len(self.matches) >= MEMORY:
+                if len(self.matches) >= MEMORY // 2:
                     self.matches.clear()
                 made = self.matches[match] = self.make(match)
             ids.append(made[0])
