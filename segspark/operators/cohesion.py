@@ -1,78 +1,88 @@
 """A reference scorer: lexical cohesion of the sentences left and right of a boundary, as a window sees them.
 
-A sentence's probability to end a segment grows as the terms (runs of three characters) of up to ``CONTEXT`` sentences up to it
-(left block) and after it (right block) differ. Both blocks stop at the window's edges, so a window
+A sentence's probability to end a segment grows as the terms (its distinct runs of three characters)
+of up to ``CONTEXT`` sentences up to it (left block) and after it (right block) differ, and as the
+smaller block is large enough for that to tell. Both blocks stop at the window's edges, so a window
 that cuts the context off gives another probability. Without a right block it is ``PRIOR``.
 
-Term counts meet in sums over pairs of near sentences: one join by document, term and a block of
-sentence numbers gives the dot products of sentences at most 2 * CONTEXT - 1 apart, and every block's
-product is a sum of those. A sentence is scored once for each clipped context, not for each window.
+A block counts each term once for each of its sentences that holds it, so products of blocks are sums
+of the sizes of sentences' common sets. A sentence's set stays in its row: the sets of the next
+sentences come by window functions over the document, and their intersections are single
+expressions. No term is ever a row, and one exchange by document serves, however long it is. A
+sentence is scored once for each clipped context, not for each window.
 """
 
 from __future__ import annotations
 
-from collections.abc import Callable
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 CONTEXT = 3
-BIAS, SLOPE, PRIOR = -10.6, 12.0, 0.1
+#: Fitted once by logistic regression on the training split of composites (sf0.01); the bias also moves the best cut on the validation split to 0.5.
+BIAS, SLOPE, SIZE, PRIOR = -22.56, 15.83, 1.88, 0.1
 
 
 def trigrams(text: Column) -> Column:
-    """All runs of three characters."""
-    return F.transform(F.sequence(F.lit(1), F.greatest(F.length(text) - 2, F.lit(1))), lambda i: F.substring(text, i, F.lit(3)))
-
-
-def counts(sents: DataFrame, terms: Callable[[Column], Column] = trigrams) -> DataFrame:
-    """(doc_id, idx, word, tf) of lower-cased terms."""
-    each = sents.select("doc_id", "idx", F.explode(terms(F.lower("text"))).alias("word"))
-    return each.groupBy("doc_id", "idx", "word").agg(F.count(F.lit(1)).alias("tf"))
+    """Hashes of the distinct runs of three characters; a shorter text is its own."""
+    runs = F.transform(F.sequence(F.lit(1), F.greatest(F.length(text) - 2, F.lit(1))), lambda i: F.xxhash64(F.substring(text, i, F.lit(3))))
+    return F.array_distinct(runs)
 
 
 def products(sents: DataFrame, context: int = CONTEXT) -> DataFrame:
-    """(doc_id, i, j, dot) for i <= j < i + 2 * context."""
-    width = 2 * context
-    tf = counts(sents).withColumn("block", F.floor(F.col("idx") / width))
-    left = tf.select("doc_id", "word", F.col("idx").alias("i"), F.col("tf").alias("a"), F.explode(F.array("block", F.col("block") + 1)).alias("block"))
-    right = tf.select("doc_id", "word", F.col("idx").alias("j"), F.col("tf").alias("b"), "block")
-    near = left.join(right, ["doc_id", "word", "block"]).filter((F.col("j") >= F.col("i")) & (F.col("j") < F.col("i") + width))
-    return near.groupBy("doc_id", "i", "j").agg(F.sum(F.col("a") * F.col("b")).alias("dot"))
+    """(doc_id, idx, d0, d1 ..): terms that a sentence has in common with itself, the next one, and so on up to 2 * context - 1."""
+    by = Window.partitionBy("doc_id").orderBy("idx")
+    own = sents.select("doc_id", "idx", trigrams(F.lower("text")).alias("own"))
+    ahead = own.select("*", *(F.lead("own", k).over(by).alias(f"own{k}") for k in range(1, 2 * context)))
+    dots = [F.size("own").alias("d0"), *(F.coalesce(F.when(F.col(f"own{k}").isNotNull(), F.size(F.array_intersect("own", f"own{k}"))), F.lit(0)).alias(f"d{k}") for k in range(1, 2 * context))]
+    return ahead.select("doc_id", "idx", *dots)
 
 
 def contexts(sents: DataFrame, context: int = CONTEXT) -> DataFrame:
     """(doc_id, idx, l1.., r1.., x11..): squared norms of left and right blocks by length, and their products."""
-    dots = products(sents, context)
-    spread = dots.select("doc_id", "i", "j", "dot", F.explode(F.sequence(F.col("j") - context, F.col("i") + context - 1)).alias("idx"))
-    twice = F.when(F.col("i") < F.col("j"), 2).otherwise(1)
-    sums = []
-    for n in range(1, context + 1):
-        sums.append(F.sum(F.when((F.col("j") <= F.col("idx")) & (F.col("i") > F.col("idx") - n), F.col("dot") * twice).otherwise(0)).alias(f"l{n}"))
-        sums.append(F.sum(F.when((F.col("i") > F.col("idx")) & (F.col("j") <= F.col("idx") + n), F.col("dot") * twice).otherwise(0)).alias(f"r{n}"))
-    for a in range(1, context + 1):
-        for b in range(1, context + 1):
-            across = (F.col("i") <= F.col("idx")) & (F.col("i") > F.col("idx") - a) & (F.col("j") > F.col("idx")) & (F.col("j") <= F.col("idx") + b)
-            sums.append(F.sum(F.when(across, F.col("dot")).otherwise(0)).alias(f"x{a}{b}"))
-    return spread.filter("idx >= 1").groupBy("doc_id", "idx").agg(*sums)
+    by = Window.partitionBy("doc_id").orderBy("idx")
+    rows = products(sents, context)
+    near = {}
+    for back in range(1 - context, context + 1):  # dot of sentences idx + back and idx + back + k
+        for k in range(min(2 * context, context - back + 1)):
+            name = f"_{back + context}_{k}"
+            near[back, k] = (name, F.col(f"d{k}") if back == 0 else F.coalesce(F.lead(f"d{k}", back).over(by) if back > 0 else F.lag(f"d{k}", -back).over(by), F.lit(0)))
+    wide = rows.select("doc_id", "idx", *(c.alias(n) for n, c in near.values()))
+
+    def block(places: list[int]) -> Column:
+        return sum((F.col(near[i, j - i][0]) * (2 if i < j else 1) for i in places for j in places if i <= j), F.lit(0)).cast("long")
+
+    sizes = range(1, context + 1)
+    out = [block([*range(1 - n, 1)]).alias(f"l{n}") for n in sizes] + [block([*range(1, n + 1)]).alias(f"r{n}") for n in sizes]
+    for a in sizes:
+        for b in sizes:
+            out.append(sum((F.col(near[i, j - i][0]) for i in range(1 - a, 1) for j in range(1, b + 1)), F.lit(0)).cast("long").alias(f"x{a}{b}"))
+    return wide.select("doc_id", "idx", *out)
 
 
 def _choose(names: list[tuple[Column, str]]) -> Column:
     return F.coalesce(*(F.when(when, F.col(name)) for when, name in names))
 
 
-def probability(cosine: Column) -> Column:
-    return 1 / (1 + F.exp(-(BIAS + SLOPE * (1 - cosine))))
+def probability(cosine: Column, low: Column) -> Column:
+    """low: the lesser of the blocks' squared norms."""
+    return 1 / (1 + F.exp(-(BIAS + SLOPE * (1 - cosine) + SIZE * F.log(low + 1.0))))
 
 
-def score(mem: DataFrame, sents: DataFrame, context: int = CONTEXT) -> DataFrame:
-    """mem (doc_id, win, idx, pos, m, ...) with p, rounded to six digits."""
-    table = contexts(sents, context)
-    left, right = F.least(F.col("pos"), F.lit(context)), F.least(F.col("m") - F.col("pos"), F.lit(context))
+def blocks(left: Column, right: Column, context: int = CONTEXT) -> tuple[Column, Column]:
+    """The cosine of blocks of left and right sentences and the lesser squared norm, from the columns of contexts."""
     sizes = range(1, context + 1)
-    norm = _choose([(left == a, f"l{a}") for a in sizes]) * _choose([(right == b, f"r{b}") for b in sizes])
-    dot = _choose([((left == a) & (right == b), f"x{a}{b}") for a in sizes for b in sizes])
-    cosine = F.when(norm > 0, dot / F.sqrt(norm.cast("double"))).otherwise(0.0)
-    p = F.when(right == 0, F.lit(PRIOR)).otherwise(probability(cosine))
-    drop = [f"l{n}" for n in sizes] + [f"r{n}" for n in sizes] + [f"x{a}{b}" for a in sizes for b in sizes]
-    return mem.join(table, ["doc_id", "idx"], "left").withColumn("p", F.round(p, 6)).drop(*drop)
+    a, b = _choose([(left == n, f"l{n}") for n in sizes]), _choose([(right == n, f"r{n}") for n in sizes])
+    dot = _choose([((left == n) & (right == m), f"x{n}{m}") for n in sizes for m in sizes])
+    return F.when(a * b > 0, dot / F.sqrt((a * b).cast("double"))).otherwise(0.0), F.least(a, b).cast("double")
+
+
+def score_with(mem: DataFrame, table: DataFrame, context: int = CONTEXT) -> DataFrame:
+    """mem (doc_id, win, idx, pos, m, ...) with p, rounded to six digits; table: contexts of the same sentences."""
+    left, right = F.least(F.col("pos"), F.lit(context)), F.least(F.col("m") - F.col("pos"), F.lit(context))
+    p = F.when(right == 0, F.lit(PRIOR)).otherwise(probability(*blocks(left, right, context)))
+    return mem.join(table, ["doc_id", "idx"], "left").select(*(mem.columns), F.round(p, 6).alias("p"))
+
+
+def score(mem: DataFrame, sents: DataFrame, context: int = CONTEXT) -> DataFrame:
+    return score_with(mem, contexts(sents, context), context)

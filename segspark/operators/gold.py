@@ -10,30 +10,43 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .sentences import count_tokens, html_blocks, split_sentences
+from .sentences import count_tokens, html_blocks, sentence_array, split_sentences, words
 
 
 def draw(key: Column, digits: int = 1) -> Column:
     return F.conv(F.substring(F.md5(key.cast("string")), 1, digits), 16, 10).cast("long")
 
 
-def compose(docs: DataFrame, mix: str = "roundrobin", per_bundle: int = 8, cap: int | None = 12, digits: int = 1) -> DataFrame:
-    """(doc_id, idx, text, n_tok, y, member): bundles of documents (their first `cap` sentences, or all if None), y = 1 on each member's last sentence."""
+#: Documents that one bucket of composites is meant to hold.
+BUCKET = 1 << 16
+
+
+def digits_for(docs: DataFrame) -> int:
+    """Hex digits that keep buckets of composites near BUCKET documents; one up to a million documents."""
+    n, digits = docs.count(), 1
+    while n > BUCKET * 16**digits:
+        digits += 1
+    return digits
+
+
+def compose(docs: DataFrame, mix: str = "roundrobin", per_bundle: int = 8, digits: int | None = None) -> DataFrame:
+    """(doc_id, idx, text, n_tok, y, member): bundles of whole documents, y = 1 on each member's last sentence."""
     if mix == "english":
         docs = docs.filter("lang = 'en'")
+    digits = digits or digits_for(docs)
     key = F.md5(F.col("doc_id").cast("string"))
     named = docs.withColumn("bucket", draw(F.col("doc_id"), digits)).withColumn("h", key)
     turn = F.row_number().over(Window.partitionBy("bucket", "lang").orderBy("h"))
     orders = {"roundrobin": ["turn", "lang", "h"], "hash": ["h"], "english": ["h"], "source": ["source", "h"], "lang": ["lang", "h"]}
-    placed = named.withColumn("turn", turn).withColumn("place", F.row_number().over(Window.partitionBy("bucket").orderBy(*orders[mix])) - 1)
-    bundle = F.col("bucket") * 1_000_000 + F.floor(F.col("place") / per_bundle)
-    sents = split_sentences(placed.select("doc_id", "place", bundle.cast("long").alias("bundle"), "text"))
-    if cap is not None:
-        sents = sents.filter(F.col("idx") <= cap)
-    last = F.col("idx") == F.max("idx").over(Window.partitionBy("bundle", "place"))
-    order = F.row_number().over(Window.partitionBy("bundle").orderBy("place", "idx"))
-    out = sents.withColumn("y", last.cast("int")).withColumn("n", order)
-    return count_tokens(out.select(F.col("bundle").alias("doc_id"), F.col("n").alias("idx"), "text", "y", F.col("doc_id").alias("member")))
+    # Texts travel once, to their bundle; the order is found on keys alone.
+    keys = named.select("doc_id", "bucket", "lang", "source", "h").withColumn("turn", turn)
+    placed = keys.withColumn("place", F.row_number().over(Window.partitionBy("bucket").orderBy(*orders[mix])) - 1)
+    bundle = (F.col("bucket") * (1 << 32) + F.floor(F.col("place") / per_bundle)).cast("long")
+    placed = placed.select("doc_id", "place", bundle.alias("bundle")).join(docs.select("doc_id", "text"), "doc_id")
+    nested = placed.groupBy("bundle").agg(F.array_sort(F.collect_list(F.struct("place", "doc_id", sentence_array(F.col("text")).alias("s")))).alias("parts"))
+    rows = F.transform("parts", lambda x: F.transform(x["s"], lambda t, i: F.struct(t.alias("text"), (i == F.size(x["s"]) - 1).cast("int").alias("y"), x["doc_id"].alias("member"))))
+    out = nested.select(F.col("bundle").alias("doc_id"), F.posexplode(F.flatten(rows)).alias("at", "s"))
+    return count_tokens(out.select("doc_id", (F.col("at") + 1).alias("idx"), "s.text", "s.y", "s.member"))
 
 
 def paragraph_gold(docs: DataFrame) -> DataFrame:
@@ -70,11 +83,11 @@ def planted_gold(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     return found.select("doc_id", "item_id", at.alias("first_char"), (at + F.length("item") - 1).alias("last_char"))
 
 
-def chapters(docs: DataFrame, n: int = 12, per: int = 20) -> DataFrame:
-    """Sources src0 .. src(n-1), each joined to one long chapter of its first `per` documents; y as in compose."""
+def chapters(docs: DataFrame, n: int = 12) -> DataFrame:
+    """Sources src0 .. src(n-1), each joined to one long chapter of all its documents; y = 1 on each document's last sentence."""
     number = F.regexp_extract("source", "([0-9]+)$", 1).cast("long")
-    picked = docs.withColumn("chapter", number).filter(F.col("chapter") < n).withColumn("place", F.row_number().over(Window.partitionBy("chapter").orderBy("doc_id"))).filter(F.col("place") <= per)
-    sents = split_sentences(picked.select("doc_id", "chapter", "place", "text"))
+    picked = docs.withColumn("chapter", number).filter(F.col("chapter") < n)
+    sents = split_sentences(picked.select("chapter", F.col("doc_id").alias("place"), "text"))
     last = F.col("idx") == F.max("idx").over(Window.partitionBy("chapter", "place"))
     order = F.row_number().over(Window.partitionBy("chapter").orderBy("place", "idx"))
     out = sents.withColumn("y", last.cast("int")).withColumn("n", order)
@@ -95,3 +108,22 @@ def sample_docs(df: DataFrame, n: int, key: str = "doc_id") -> DataFrame:
 def exact_copies(docs: DataFrame) -> DataFrame:
     """(text_md5, copies, first_doc) of texts that occur more than once."""
     return docs.groupBy(F.md5("text").alias("text_md5")).agg(F.count(F.lit(1)).alias("copies"), F.min("doc_id").alias("first_doc")).filter("copies > 1")
+
+
+def near_copies(docs: DataFrame, distance: float = 0.2) -> DataFrame:
+    """(a, b, distance): pairs of documents whose sets of words are within a Jaccard distance; a < b."""
+    from pyspark.ml.feature import HashingTF, MinHashLSH
+
+    bags = docs.select("doc_id", F.array_distinct(words(F.lower("text"))).alias("w")).filter(F.size("w") > 0)
+    vectors = HashingTF(inputCol="w", outputCol="features", numFeatures=1 << 18, binary=True).transform(bags).select("doc_id", "features")
+    model = MinHashLSH(inputCol="features", outputCol="hashes", numHashTables=3, seed=7).fit(vectors)
+    pairs = model.approxSimilarityJoin(vectors, vectors, distance, "distance").filter("datasetA.doc_id < datasetB.doc_id")
+    return pairs.select(F.col("datasetA.doc_id").alias("a"), F.col("datasetB.doc_id").alias("b"), F.round("distance", 6).alias("distance"))
+
+
+def without_copies(docs: DataFrame) -> DataFrame:
+    """docs without later copies: of equal texts the least id stays, and of near copies among those the lesser id of each pair."""
+    first = docs.filter("text is not null").groupBy(F.md5("text").alias("_text")).agg(F.min("doc_id").alias("doc_id")).drop("_text")
+    once = docs.join(first, "doc_id", "left_semi")
+    later = near_copies(once).select(F.col("b").alias("doc_id")).distinct()
+    return once.join(later, "doc_id", "left_anti")

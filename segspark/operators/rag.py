@@ -8,15 +8,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .baselines import sentence_vectors, words_of
+from .baselines import codebook_of, with_vectors, words_of
 
 
 def text_vectors(texts: DataFrame, key: str, codebook: DataFrame) -> DataFrame:
     """(key, v): unit vectors of texts, the normalised sum of their words' codebook vectors, rounded to six digits."""
-    flat = texts.select(F.col(key).alias("doc_id"), F.lit(1).alias("idx"), "text")
-    raw = sentence_vectors(flat, codebook)
-    norm = F.sqrt(F.aggregate("v", F.lit(0.0), lambda s, x: s + x * x))
-    return raw.withColumn("norm", norm).filter("norm > 0").select(F.col("doc_id").alias(key), F.transform("v", lambda x: F.round(x / F.col("norm") + 1e-10, 6)).alias("v"))
+    return with_vectors(texts.select(key, "text"), codebook, unit=True)
 
 
 def dot(a: Column, b: Column) -> Column:
@@ -27,8 +24,17 @@ def dot(a: Column, b: Column) -> Column:
 BLOCK = 10_000
 
 
-def top_chunk(queries: DataFrame, chunks: DataFrame, k: int = 1) -> DataFrame:
-    """(qid, chunk, sim, rank): exact; queries (qid, v) go to all tasks in blocks, each task keeps its best k, and those meet."""
+def best_of(found: DataFrame, k: int = 1, order: str = "sim") -> DataFrame:
+    """The best k rows of each query in (qid, chunk, sim), greatest sim first, least chunk among equals, with rank."""
+    rank = F.row_number().over(Window.partitionBy("qid").orderBy(F.desc(order), "chunk"))
+    return found.withColumn("rank", rank).filter(F.col("rank") <= k)
+
+
+def top_chunk(queries: DataFrame, chunks: DataFrame, k: int = 1, apart: bool = False) -> DataFrame:
+    """(qid, chunk, sim, rank): exact; queries (qid, v) go to all tasks in blocks, each task keeps its best k, and those meet.
+
+    apart: a query's own id is no answer to it.
+    """
     rows = queries.select("qid", "v").orderBy("qid").toLocalIterator()
     blocks, held = [], []
     for r in rows:
@@ -41,7 +47,7 @@ def top_chunk(queries: DataFrame, chunks: DataFrame, k: int = 1) -> DataFrame:
     out = None
     for block in blocks:
         qid = [q for q, _ in block]
-        shared = chunks.sparkSession.sparkContext.broadcast((qid, np.array([v for _, v in block], float).reshape(len(qid), -1)))
+        shared = chunks.sparkSession.sparkContext.broadcast((qid, np.array([v for _, v in block], float)))
 
         def run(frames, shared=shared):
             ids, q = shared.value
@@ -52,41 +58,54 @@ def top_chunk(queries: DataFrame, chunks: DataFrame, k: int = 1) -> DataFrame:
                 sims = np.round(q @ np.stack(frame.v.to_list()).T + 1e-10, 5)
                 chunk = frame.chunk.to_numpy()
                 for i, row in enumerate(sims):
-                    part = np.lexsort((chunk, -row))[:k]
-                    best[i] = sorted([*best[i], *((-row[j], chunk[j]) for j in part)])[:k]
+                    part = np.lexsort((chunk, -row))[: k + 1]
+                    best[i] = sorted([*best[i], *((-row[j], chunk[j]) for j in part if not (apart and chunk[j] == ids[i]))])[:k]
             yield pd.DataFrame([(ids[i], c, -s) for i, rows in enumerate(best) for s, c in rows], columns=["qid", "chunk", "sim"])
 
         got = chunks.select("chunk", "v").mapInPandas(run, "qid long, chunk long, sim double")
         out = got if out is None else out.unionByName(got)
-    rank = F.row_number().over(Window.partitionBy("qid").orderBy(F.desc("sim"), "chunk"))
-    return out.withColumn("rank", rank).filter(F.col("rank") <= k)
+    return best_of(out, k)
+
+
+#: Rows of a table on which the coarse lists of an index are fitted, least md5 of the id first.
+FIT_ROWS = 20_000
+
 
+def top_chunk_ivf(queries: DataFrame, chunks: DataFrame, lists: int = 16, probes: int = 4, seed: int = 1, k: int = 1, apart: bool = False) -> DataFrame:
+    """(qid, chunk, sim) of the best k chunks in the `probes` nearest of `lists` coarse lists.
 
-def top_chunk_ivf(queries: DataFrame, chunks: DataFrame, lists: int = 16, probes: int = 4, seed: int = 1) -> DataFrame:
-    """(qid, chunk, sim) of the best chunk in the `probes` nearest of `lists` coarse lists; every chunk is in some list."""
+    The lists are fitted on at most FIT_ROWS rows; every chunk is in some list.
+    """
     from pyspark.ml.clustering import KMeans
     from pyspark.ml.functions import array_to_vector
 
+    sample = chunks.orderBy(F.md5(F.col("chunk").cast("string")), "chunk").limit(FIT_ROWS)
+    model = KMeans(k=lists, seed=seed, maxIter=10).fit(sample.select(array_to_vector("v").alias("features")))
     data = chunks.select("chunk", "v", array_to_vector("v").alias("features"))
-    model = KMeans(k=lists, seed=seed, maxIter=10).fit(data)
     centers = chunks.sparkSession.createDataFrame([(i, c.tolist()) for i, c in enumerate(model.clusterCenters())], "list int, center array<double>")
     placed = model.transform(data).select("chunk", "v", F.col("prediction").alias("list"))
     near = Window.partitionBy("qid").orderBy(F.desc("s"), "list")
     asked = queries.crossJoin(F.broadcast(centers)).withColumn("s", dot(F.col("v"), F.col("center"))).withColumn("r", F.row_number().over(near)).filter(F.col("r") <= probes)
-    pairs = asked.select("qid", F.col("v").alias("q"), "list").join(placed, "list").select("qid", "chunk", F.round(dot(F.col("q"), F.col("v")), 5).alias("sim"))
-    return pairs.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy(F.desc("sim"), "chunk"))).filter("rank = 1").drop("rank")
+    pairs = asked.select("qid", F.col("v").alias("q"), "list").join(placed, "list")
+    pairs = pairs.filter("qid <> chunk") if apart else pairs
+    return best_of(pairs.select("qid", "chunk", F.round(dot(F.col("q"), F.col("v")) + 1e-10, 5).alias("sim")), k).drop("rank")
 
 
-def top_chunk_lsh(queries: DataFrame, chunks: DataFrame, radius: float = 1.2) -> DataFrame:
-    """(qid, chunk, distance) of the nearest chunk among those that share a random-projection bucket."""
+def top_chunk_lsh(queries: DataFrame, chunks: DataFrame, radius: float = 1.4, tables: int = 16, apart: bool = False) -> DataFrame:
+    """(qid, chunk, distance) of the nearest chunk among those that share a random-projection bucket; queries that meet none are searched exactly."""
     from pyspark.ml.feature import BucketedRandomProjectionLSH
     from pyspark.ml.functions import array_to_vector
 
     a = queries.select("qid", array_to_vector("v").alias("features"))
     b = chunks.select("chunk", array_to_vector("v").alias("features"))
-    model = BucketedRandomProjectionLSH(inputCol="features", outputCol="hashes", bucketLength=0.5, numHashTables=4, seed=1).fit(b)
+    model = BucketedRandomProjectionLSH(inputCol="features", outputCol="hashes", bucketLength=0.5, numHashTables=tables, seed=1).fit(b)
     near = model.approxSimilarityJoin(a, b, radius, "distance").select("datasetA.qid", "datasetB.chunk", F.round("distance", 5).alias("distance"))
-    return near.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("distance", "chunk"))).filter("rank = 1").drop("rank")
+    near = near.filter("qid <> chunk") if apart else near
+    found = best_of(near.withColumn("sim", -F.col("distance"))).select("qid", "chunk", "distance")
+    missed = queries.join(found, "qid", "left_anti")
+    # Unit vectors: the distance follows from the dot product.
+    exact = top_chunk(missed, chunks, apart=apart).select("qid", "chunk", F.round(F.sqrt(F.greatest(2 - 2 * F.col("sim"), F.lit(0.0))), 5).alias("distance"))
+    return found.unionByName(exact)
 
 
 def build_prompt(question: Column, chunk: Column) -> Column:
@@ -166,8 +185,7 @@ def embed_match(df: DataFrame, codebook: DataFrame) -> DataFrame:
     """df (span, answer) with embed_match: F of each word's best cosine in the other text, with codebook vectors by word."""
     import hashlib
 
-    table = np.array([r.embedding for r in codebook.orderBy("vec_id").limit(100_000).select("embedding").collect()], np.float64)
-    shared = codebook.sparkSession.sparkContext.broadcast(table)
+    shared = codebook.sparkSession.sparkContext.broadcast(codebook_of(codebook))
 
     def match(a: str, b: str) -> float:
         x, y = words_of(a or ""), words_of(b or "")

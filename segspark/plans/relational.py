@@ -269,8 +269,38 @@ def _(spark, d):
 
 @query("batch_equals_stream")
 def _(spark, d):
-    """Sentences whose streamed and batch probabilities differ: none."""
+    """Sentences whose streamed and batch probabilities differ, or that only one of the two has: none."""
     s = doc_sents(spark, d)
     batch = weights.aggregate(preds_of(s), weight_of("linear"))
     stream = QUERIES["stream_sentences"](spark, d).withColumnRenamed("p", "q")
-    return batch.join(stream, ["doc_id", "idx"], "full").filter("not (abs(p - q) <= 0.000001)").select("doc_id", "idx", "p", "q")
+    return batch.join(stream, ["doc_id", "idx"], "full").filter("not coalesce(abs(p - q) <= 0.000001, false)").select("doc_id", "idx", "p", "q")
+
+
+@query("stream_sessions", "SELECT strftime(min(ts), '%Y-%m-%d %H:%M:%S.%f') AS start, user_id, count(*) AS n FROM (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM (SELECT *, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) < 1800000000 THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id, s")
+def _(spark, d):
+    events = load(spark, d, "events")
+    stream = segmenter.session_counts(stream_table(spark, d, "events", events.schema))
+    got = segmenter.run_to_table(stream, f"sessions_{uuid.uuid4().hex}", "complete")
+    return got.select(F.date_format("start", "yyyy-MM-dd HH:mm:ss.SSSSSS").alias("start"), "user_id", "n")
+
+
+@query("stream_deduplicated", "SELECT DISTINCT event_id FROM events")
+def _(spark, d):
+    events = load(spark, d, "events")
+    stream = stream_table(spark, d, "events", events.schema)
+    return segmenter.run_to_table(segmenter.deduplicated(stream.union(stream), ["event_id"]).select("event_id"), f"once_{uuid.uuid4().hex}")
+
+
+@query("stream_static_join", "SELECT event_id, c_mktsegment FROM events LEFT JOIN customer ON user_id = c_custkey")
+def _(spark, d):
+    events, customer = load(spark, d, "events"), load(spark, d, "customer")
+    joined = segmenter.with_static(stream_table(spark, d, "events", events.schema), customer, F.col("user_id") == F.col("c_custkey"))
+    return segmenter.run_to_table(joined.select("event_id", "c_mktsegment"), f"joined_{uuid.uuid4().hex}")
+
+
+@query("stream_late_rows", "SELECT event_id, event_type, false AS late FROM events")
+def _(spark, d):
+    """All in one batch here, so none is late; the tests send a second one."""
+    events = load(spark, d, "events")
+    marked = segmenter.late_marked(stream_table(spark, d, "events", events.schema), "event_type")
+    return segmenter.run_to_table(marked.select("event_id", "event_type", "late"), f"late_{uuid.uuid4().hex}")

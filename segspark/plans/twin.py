@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from ..operators.cohesion import BIAS, PRIOR, SLOPE
+from ..operators.cohesion import BIAS, PRIOR, SIZE, SLOPE
 
 TOK = "list_sum(list_transform(list_filter(string_split({0}, ' '), lambda w: w <> ''), lambda w: (length(w) + 3) // 4))"
 
@@ -16,7 +16,7 @@ def sents(source: str = "documents") -> dict[str, str]:
     return {"s0": split(source, "doc_id"), "sents": f"SELECT *, CAST({TOK.format('text')} AS INTEGER) AS n_tok FROM s0"}
 
 
-def comp(mix: str = "roundrobin", per: int = 8, cap: int = 12) -> dict[str, str]:
+def comp(mix: str = "roundrobin", per: int = 8) -> dict[str, str]:
     order = {"roundrobin": "turn, lang, h", "hash": "h", "english": "h"}[mix]
     where = "WHERE lang = 'en'" if mix == "english" else ""
     return {
@@ -24,10 +24,9 @@ def comp(mix: str = "roundrobin", per: int = 8, cap: int = 12) -> dict[str, str]
         "d1": "SELECT *, CAST('0x' || substr(h, 1, 1) AS BIGINT) AS bucket FROM d0",
         "d2": "SELECT *, row_number() OVER (PARTITION BY bucket, lang ORDER BY h) AS turn FROM d1",
         "d3": f"SELECT *, row_number() OVER (PARTITION BY bucket ORDER BY {order}) - 1 AS place FROM d2",
-        "d4": f"SELECT doc_id, place, bucket * 1000000 + place // {per} AS bundle, text FROM d3",
+        "d4": f"SELECT doc_id, place, bucket * 4294967296 + place // {per} AS bundle, text FROM d3",
         "d5": split("d4", "doc_id, place, bundle"),
-        "d6": f"SELECT * FROM d5 WHERE idx <= {cap}",
-        "d7": "SELECT bundle, doc_id AS member, text, place, idx AS i, CAST(idx = max(idx) OVER (PARTITION BY bundle, place) AS INTEGER) AS y FROM d6",
+        "d7": "SELECT bundle, doc_id AS member, text, place, idx AS i, CAST(idx = max(idx) OVER (PARTITION BY bundle, place) AS INTEGER) AS y FROM d5",
         "sents": f"SELECT bundle AS doc_id, CAST(row_number() OVER (PARTITION BY bundle ORDER BY place, i) AS INTEGER) AS idx, text, y, member, CAST({TOK.format('text')} AS INTEGER) AS n_tok FROM d7",
     }
 
@@ -53,10 +52,10 @@ def windows(T: int, stride: int | None, src: str = "sents", tag: str = "") -> di
 
 
 def dots(src: str = "sents", context: int = 3) -> dict[str, str]:
+    runs = "list_distinct(list_transform(range(1, greatest(length(text) - 2, 1) + 1), lambda i: substr(lower(text), i, 3)))"
     return {
-        "tf0": f"SELECT doc_id, idx, unnest(list_transform(range(1, greatest(length(text) - 2, 1) + 1), lambda i: substr(lower(text), i, 3))) AS word FROM {src}",
-        "tf": "SELECT doc_id, idx, word, count(*) AS tf FROM tf0 GROUP BY ALL",
-        "dots": f"SELECT a.doc_id, a.idx AS i, b.idx AS j, CAST(sum(a.tf * b.tf) AS BIGINT) AS dot FROM tf a JOIN tf b ON a.doc_id = b.doc_id AND a.word = b.word AND b.idx >= a.idx AND b.idx < a.idx + {2 * context} GROUP BY ALL",
+        "own": f"SELECT doc_id, idx, {runs} AS own FROM {src}",
+        "dots": f"SELECT a.doc_id, a.idx AS i, b.idx AS j, CAST(len(list_intersect(a.own, b.own)) AS BIGINT) AS dot FROM own a JOIN (SELECT *, unnest(range({2 * context})) AS k FROM own) b ON a.doc_id = b.doc_id AND a.idx = b.idx - b.k",
     }
 
 
@@ -74,7 +73,7 @@ def cosines(ctx: str, tag: str = "") -> dict[str, str]:
 
 def preds(tag: str = "") -> dict[str, str]:
     ctx = {f"ctx{tag}": f"SELECT *, least(pos, 3) AS nl, least(m - pos, 3) AS nr FROM mem{tag}"}
-    p = f"CASE WHEN nr = 0 THEN {PRIOR} ELSE 1 / (1 + exp(-({BIAS} + {SLOPE} * (1 - cosine)))) END"
+    p = f"CASE WHEN nr = 0 THEN {PRIOR} ELSE 1 / (1 + exp(-({BIAS} + {SLOPE} * (1 - cosine) + {SIZE} * ln(least(ll, rr) + 1.0::DOUBLE)))) END"
     return ctx | cosines(f"ctx{tag}", tag) | {f"pred{tag}": f"SELECT x.doc_id, x.win, x.idx, x.pos, x.m, x.n, x.is_last, round({p}, 6) AS p FROM ctx{tag} x JOIN cos{tag} USING (doc_id, idx, nl, nr)"}
 
 

@@ -10,7 +10,7 @@ from pyspark.sql.window import Window
 
 from ..operators import baselines as B
 from ..operators import chunks as K
-from ..operators import cohesion, encoders, gold, metrics, rag, sentences, weights
+from ..operators import cohesion, gold, metrics, rag, sentences, weights
 from ..operators import windows as Wn
 from ..sources.tables import load
 from . import twin as T
@@ -40,8 +40,8 @@ def doc_sents(spark, d) -> DataFrame:
     return sentences.count_tokens(sentences.split_sentences(load(spark, d, "documents").select("doc_id", "text")))
 
 
-def comp(spark, d, mix="roundrobin", cap: int | None = 12) -> DataFrame:
-    return gold.compose(load(spark, d, "documents"), mix, cap=cap)
+def comp(spark, d, mix="roundrobin") -> DataFrame:
+    return gold.compose(load(spark, d, "documents"), mix)
 
 
 def preds_of(sents: DataFrame, stride: int | None = STRIDE, capacity: int = CAP) -> DataFrame:
@@ -98,16 +98,8 @@ def _(spark, d):
     return sentences.drop_headings(sentences.split_sentences(load(spark, d, "documents").select("doc_id", "text")))
 
 
-@query("hashed_tokens", T.query("SELECT doc_id, idx, CAST(generate_subscripts(w, 1) AS INTEGER) AS at, CAST('0x' || substr(md5(lower(unnest(w))), 1, 8) AS BIGINT) % 50000 AS token FROM (SELECT doc_id, idx, list_filter(string_split(text, ' '), lambda w: w <> '') AS w FROM sents WHERE idx <= 5)", T.sents()))
+@query("hashed_tokens", T.query("SELECT doc_id, idx, CAST(generate_subscripts(w, 1) AS INTEGER) AS at, CAST('0x' || substr(md5(lower(unnest(w))), 1, 8) AS BIGINT) % 50000 AS token FROM (SELECT doc_id, idx, list_filter(string_split(text, ' '), lambda w: w <> '') AS w FROM sents)", T.sents()))
 def _(spark, d):
-    s = sentences.split_sentences(load(spark, d, "documents").select("doc_id", "text")).filter("idx <= 5")
-    rows = s.select("doc_id", "idx", F.posexplode(sentences.words(F.col("text"))).alias("i", "w"))
-    return rows.select("doc_id", "idx", (F.col("i") + 1).alias("at"), sentences.hash_token(F.col("w"), 50_000).alias("token"))
-
-
-@query("hashed_tokens_whole")
-def _(spark, d):
-    """Of all sentences; hashed_tokens, with its SQL twin, stays at the first five of each document."""
     s = sentences.split_sentences(load(spark, d, "documents").select("doc_id", "text"))
     rows = s.select("doc_id", "idx", F.posexplode(sentences.words(F.col("text"))).alias("i", "w"))
     return rows.select("doc_id", "idx", (F.col("i") + 1).alias("at"), sentences.hash_token(F.col("w"), 50_000).alias("token"))
@@ -129,11 +121,6 @@ for _mix in ("roundrobin", "hash", "english"):
         return comp(spark, d, mix)
 
 
-    @query("gold_composites_whole" + ("" if _mix == "roundrobin" else f"_{_mix}"))
-    def _(spark, d, mix=_mix):
-        return comp(spark, d, mix, cap=None)
-
-
 def _nested_gold(source: str, key: str, part: str) -> str:
     return T.query(f"SELECT {key} AS doc_id, CAST(row_number() OVER (PARTITION BY {key} ORDER BY {part}, idx) AS INTEGER) AS idx, text, CAST(idx = max(idx) OVER (PARTITION BY {key}, {part}) AS INTEGER) AS y FROM g1", {"g0": source, "g1": T.split("g0", f"{key}, {part}")})
 
@@ -160,8 +147,7 @@ def _(spark, d):
 
 _CHAPTERS = {
     "h0": "SELECT doc_id, CAST(regexp_extract(source, '([0-9]+)$', 1) AS BIGINT) AS chapter, text FROM documents",
-    "h1": "SELECT *, row_number() OVER (PARTITION BY chapter ORDER BY doc_id) AS place FROM h0 WHERE chapter < 12",
-    "h2": "SELECT chapter, place, text FROM h1 WHERE place <= 20",
+    "h2": "SELECT chapter, doc_id AS place, text FROM h0 WHERE chapter < 12",
     "h3": T.split("h2", "chapter, place"),
     "sents": f"SELECT chapter AS doc_id, CAST(row_number() OVER (PARTITION BY chapter ORDER BY place, idx) AS INTEGER) AS idx, text, CAST(idx = max(idx) OVER (PARTITION BY chapter, place) AS INTEGER) AS y, CAST({T.TOK.format('text')} AS INTEGER) AS n_tok FROM h3",
 }
@@ -189,13 +175,7 @@ def _(spark, d):
 
 @query("near_copies")
 def _(spark, d):
-    from pyspark.ml.feature import HashingTF, MinHashLSH
-
-    words = load(spark, d, "documents").select("doc_id", F.array_distinct(sentences.words(F.lower("text"))).alias("w")).filter(F.size("w") > 0)
-    vectors = HashingTF(inputCol="w", outputCol="features", numFeatures=1 << 18, binary=True).transform(words).select("doc_id", "features")
-    model = MinHashLSH(inputCol="features", outputCol="hashes", numHashTables=3, seed=7).fit(vectors)
-    pairs = model.approxSimilarityJoin(vectors, vectors, 0.2, "distance").filter("datasetA.doc_id < datasetB.doc_id")
-    return pairs.select(F.col("datasetA.doc_id").alias("a"), F.col("datasetB.doc_id").alias("b"), F.round("distance", 6).alias("distance"))
+    return gold.near_copies(load(spark, d, "documents"))
 
 
 # ---- windows -----------------------------------------------------------------------------------
@@ -396,13 +376,6 @@ def _(spark, d):
     return metrics.prf(decided(s), s.select("doc_id", "idx", "y"))
 
 
-@query("prf_overall_whole")
-def _(spark, d):
-    """prf_overall on whole texts."""
-    s = comp(spark, d, cap=None)
-    return metrics.prf(decided(s), s.select("doc_id", "idx", "y"))
-
-
 _LANG = {"judged": f"SELECT a.doc_id, a.idx, a.p, g.y, o.lang, o.source FROM agg a JOIN gold g USING (doc_id, idx) JOIN sents s USING (doc_id, idx) JOIN documents o ON o.doc_id = s.member"}
 
 
@@ -519,7 +492,17 @@ def _(spark, d):
 # ---- comparison segmenters ------------------------------------------------------------------------
 
 
-@query("tiling_lexical", T.query("""SELECT doc_id, idx, cos, depth, depth > 0 AND round(depth, 5) > round(avg(depth) OVER w - coalesce(stddev_pop(depth) OVER w, 0) / 2, 5) AS is_break FROM tl2 WINDOW w AS (PARTITION BY doc_id)""", T.comp(), T.dots(), {"tl0": "SELECT doc_id, idx, least(idx, 3) AS nl, least(n - idx, 3) AS nr FROM (SELECT doc_id, idx, max(idx) OVER (PARTITION BY doc_id) AS n FROM sents) WHERE idx < n"}, T.cosines("tl0", "tl"), {"tl1": "SELECT doc_id, idx, round(cosine, 6) AS cos FROM costl", "tl2": "SELECT doc_id, idx, cos, round(greatest(coalesce(lag(cos) OVER w, cos) - cos, 0) + greatest(coalesce(lead(cos) OVER w, cos) - cos, 0), 6) AS depth FROM tl1 WINDOW w AS (PARTITION BY doc_id ORDER BY idx)"}))
+_TILES = {
+    "tl0": "SELECT doc_id, idx, least(idx, 3) AS nl, least(n - idx, 3) AS nr FROM (SELECT doc_id, idx, max(idx) OVER (PARTITION BY doc_id) AS n FROM sents) WHERE idx < n",
+    **T.cosines("tl0", "tl"),
+    "tl1": "SELECT doc_id, idx, round(avg(round(cosine, 6)) OVER (PARTITION BY doc_id ORDER BY idx ROWS BETWEEN 1 PRECEDING AND 1 FOLLOWING) + 1e-10, 6) AS cos FROM costl",
+    "tl2": "SELECT *, CAST(coalesce(lag(cos) OVER w < cos, false) AS INTEGER) AS up, CAST(coalesce(lead(cos) OVER w < cos, false) AS INTEGER) AS down FROM tl1 WINDOW w AS (PARTITION BY doc_id ORDER BY idx)",
+    "tl3": "SELECT *, sum(up) OVER (PARTITION BY doc_id ORDER BY idx) AS l, sum(down) OVER (PARTITION BY doc_id ORDER BY idx ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS r FROM tl2",
+    "tl4": "SELECT doc_id, idx, cos, round(max(cos) OVER (PARTITION BY doc_id, l) + max(cos) OVER (PARTITION BY doc_id, r) - 2 * cos, 6) AS depth FROM tl3",
+}
+
+
+@query("tiling_lexical", T.query("SELECT doc_id, idx, cos, depth, depth > 0 AND round(depth, 5) > round(avg(depth) OVER w - coalesce(stddev_pop(depth) OVER w, 0) / 2, 5) AS is_break FROM tl4 WINDOW w AS (PARTITION BY doc_id)", T.comp(), T.dots(), _TILES))
 def _(spark, d):
     return B.lexical_tiling(comp(spark, d))
 
@@ -533,12 +516,12 @@ _VEC = {
 }
 
 
-@query("tiling_embedding", T.query("SELECT doc_id, idx, sim, sim < 0.5 AS is_break FROM (SELECT doc_id, idx, round(max(c), 5) AS sim FROM (SELECT a.doc_id, unnest(range(greatest(a.idx, b.idx - 3), least(b.idx - 1, a.idx + 2) + 1))::INTEGER AS idx, CASE WHEN a.nv > 0 AND b.nv > 0 THEN list_dot_product(a.v, b.v) / (a.nv * b.nv) ELSE 0 END AS c FROM vec a JOIN vec b ON a.doc_id = b.doc_id AND b.idx > a.idx AND b.idx < a.idx + 6) GROUP BY doc_id, idx)", T.comp(), _VEC))
+@query("tiling_embedding", T.query("SELECT doc_id, idx, sim, sim < 0.5 AS is_break FROM (SELECT doc_id, idx, round(max(c) + 1e-10, 5) AS sim FROM (SELECT a.doc_id, unnest(range(greatest(a.idx, b.idx - 3), least(b.idx - 1, a.idx + 2) + 1))::INTEGER AS idx, CASE WHEN a.nv > 0 AND b.nv > 0 THEN list_dot_product(a.v, b.v) / (a.nv * b.nv) ELSE 0 END AS c FROM vec a JOIN vec b ON a.doc_id = b.doc_id AND b.idx > a.idx AND b.idx < a.idx + 6) GROUP BY doc_id, idx)", T.comp(), _VEC))
 def _(spark, d):
     return B.embedding_tiling(B.sentence_vectors(comp(spark, d), load(spark, d, "embeddings")))
 
 
-for _name, _f in {"prompted_multi": B.prompted, "prompted_single": lambda s: B.prompted(s, multi=False), "relatedness_graph": B.relatedness_graph, "recurrent_scorer": B.recurrent, "hier_scorer": B.hierarchical}.items():
+for _name, _f in {"prompted_multi": B.prompted, "prompted_single": lambda s: B.prompted(s, multi=False), "relatedness_graph": B.relatedness_graph, "recurrent_features": B.recurrent, "hierarchical_features": B.hierarchical}.items():
 
     @query(_name)
     def _(spark, d, f=_f):
@@ -566,84 +549,6 @@ def _(spark, d):
     return B.literature(spark)
 
 
-@query("segmenter_report")
-def _(spark, d):
-    """Precision, recall and F1 of every segmenter on the same composites."""
-    s = comp(spark, d)
-    vectors = B.sentence_vectors(s, load(spark, d, "embeddings"))
-    p_cut = lambda df: df.withColumn("is_break", F.col("p") >= CUT)
-    runs = {
-        "overlapping windows, linear": decided(s),
-        "overlapping windows, uniform": decided(s, "uniform"),
-        "single prediction": weights.decide(preds_of(s, None), CUT),
-        "adaptive windows": B.adaptive_windows(s, CAP),
-        "fixed windows, uniform": weights.decide(weights.aggregate(cohesion.score(Wn.members(Wn.form_fixed(s, 8, 4)), s), weights.uniform()), CUT),
-        "lexical tiling": B.lexical_tiling(s),
-        "embedding tiling": B.embedding_tiling(vectors),
-        "prompted, several at once": B.prompted(s),
-        "prompted, one at a time": B.prompted(s, multi=False),
-        "relatedness graph": B.relatedness_graph(s),
-        "recurrent stand-in": p_cut(B.recurrent(s)),
-        "hierarchical stand-in": p_cut(B.hierarchical(s)),
-        "every sixth": B.every_kth(s, 6),
-        "all": B.constant(s, True),
-        "none": B.constant(s, False),
-    }
-    y, out = s.select("doc_id", "idx", "y"), None
-    for name, dec in runs.items():
-        row = metrics.prf(dec.select("doc_id", "idx", "is_break"), y).withColumn("segmenter", F.lit(name))
-        out = row if out is None else out.unionByName(row)
-    return out
-
-
-# ---- encoder and head -----------------------------------------------------------------------------
-
-
-def frozen(spark, d, s: DataFrame, capacity: int = CAP, stride: int | None = STRIDE, attention: str = "full") -> DataFrame:
-    wins = Wn.form_ss(s, capacity, stride) if stride else Wn.form_sp(s, capacity)
-    book = load(spark, d, "embeddings")
-    return encoders.frozen_features(encoders.window_tokens(Wn.members(wins), s, book.count(), capacity), book, attention)
-
-
-def trained(spark, d, s: DataFrame, init=None) -> list[float]:
-    rows = Wn.training_rows(s, CAP).filter(gold.split_of(F.col("doc_id")) == "train")
-    return encoders.fit_head(frozen(spark, d, s, stride=None).join(rows, ["doc_id", "win", "idx"]), init)
-
-
-@query("frozen_encoder_predictions")
-def _(spark, d):
-    return frozen(spark, d, comp(spark, d)).select("doc_id", "win", "idx", F.round(F.col("x")[0], 6).alias("apart"))
-
-
-@query("trained_head_predictions")
-def _(spark, d):
-    s = comp(spark, d)
-    return encoders.apply_head(frozen(spark, d, s), trained(spark, d, s))
-
-
-@query("warm_start_head")
-def _(spark, d):
-    first = trained(spark, d, comp(spark, d))
-    second = trained(spark, d, comp(spark, d, "hash"), first)
-    return spark.createDataFrame([(i, float(a), float(b)) for i, (a, b) in enumerate(zip(first, second, strict=True))], "feature int, open_domain double, tuned double")
-
-
-@query("backbone_throughput")
-def _(spark, d):
-    """Documents a minute and tokens read by preset and windowing; wall times vary from run to run."""
-    s = comp(spark, d).persist()
-    n = s.select("doc_id").distinct().count()
-    out = []
-    for name, (capacity, attention) in (("short512b", encoders.BACKBONES["short512b"]), ("long2048", encoders.BACKBONES["long2048"])):
-        for form, k in (("sp", None), ("ss3", 3)):
-            speed = metrics.docs_per_minute(frozen(spark, d, s, capacity, k, attention), n)
-            wins = Wn.form_ss(s, capacity, k) if k else Wn.form_sp(s, capacity)
-            tokens = Wn.work(wins, s, capacity).first().tokens
-            out.append((name, form, float(speed), int(tokens)))
-    s.unpersist()
-    return spark.createDataFrame(out, "backbone string, windowing string, docs_per_minute double, tokens long")
-
-
 # ---- retrieval -----------------------------------------------------------------------------------
 
 
@@ -652,13 +557,13 @@ def qa_chunks(spark, d) -> DataFrame:
     s = sentences.split_sentences(load(spark, d, "documents").select("doc_id", "text"))
     part = s.withColumn("part", F.floor((F.col("idx") - 1) / 8))
     rows = part.groupBy("doc_id", "part").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("idx", "text"))), lambda x: x["text"]), " ").alias("text"))
-    return rows.select((F.col("doc_id") * 10_000 + F.col("part")).cast("long").alias("chunk"), "doc_id", "text")
+    return rows.select((F.col("doc_id") * (1 << 20) + F.col("part")).cast("long").alias("chunk"), "doc_id", "text")
 
 
 _QA = {
     "qs": "SELECT item_id AS doc_id, 1 AS idx, array_to_string(w[1:greatest(len(w) // 3, 1)], ' ') AS text FROM (SELECT item_id, string_split(text, ' ') AS w FROM benchmark)",
     "s0": T.split("documents", "doc_id"),
-    "ch": "SELECT doc_id * 10000 + (idx - 1) // 8 AS doc_id, 1 AS idx, string_agg(text, ' ' ORDER BY idx) AS text FROM s0 GROUP BY 1",
+    "ch": "SELECT doc_id * 1048576 + (idx - 1) // 8 AS doc_id, 1 AS idx, string_agg(text, ' ' ORDER BY idx) AS text FROM s0 GROUP BY 1",
 }
 
 
@@ -673,15 +578,8 @@ def _search(spark, d, k: int = 1) -> DataFrame:
     return rag.top_chunk(q, rag.text_vectors(qa_chunks(spark, d), "chunk", book), k)
 
 
-@query("chunk_vectors", T.query("SELECT doc_id AS chunk, CAST(generate_subscripts(v, 1) AS INTEGER) AS d, unnest(v) AS x FROM unitc WHERE doc_id < 500000", _QA, _vectors("ch", "c")))
+@query("chunk_vectors", T.query("SELECT doc_id AS chunk, CAST(generate_subscripts(v, 1) AS INTEGER) AS d, unnest(v) AS x FROM unitc", _QA, _vectors("ch", "c")))
 def _(spark, d):
-    v = rag.text_vectors(qa_chunks(spark, d).filter("chunk < 500000"), "chunk", load(spark, d, "embeddings"))
-    return v.select("chunk", F.posexplode("v").alias("i", "x")).select("chunk", (F.col("i") + 1).alias("d"), "x")
-
-
-@query("chunk_vectors_whole")
-def _(spark, d):
-    """Of all chunks; chunk_vectors, with its SQL twin, stays at the first 50 document ids."""
     v = rag.text_vectors(qa_chunks(spark, d), "chunk", load(spark, d, "embeddings"))
     return v.select("chunk", F.posexplode("v").alias("i", "x")).select("chunk", (F.col("i") + 1).alias("d"), "x")
 
@@ -707,23 +605,41 @@ def _(spark, d):
 
 
 def _stored(spark, d) -> tuple[DataFrame, DataFrame]:
-    e = load(spark, d, "embeddings").select(F.col("vec_id").alias("chunk"), F.col("embedding").cast("array<double>").alias("v"), "label")
-    return e.filter("chunk % 100 = 0").select(F.col("chunk").alias("qid"), "v"), e.filter("chunk % 100 <> 0").select("chunk", "v")
+    """Queries: the rows whose id is divisible by 100; searched: all rows."""
+    e = load(spark, d, "embeddings").select(F.col("vec_id").alias("chunk"), F.col("embedding").cast("array<double>").alias("v"))
+    return e.filter("chunk % 100 = 0").select(F.col("chunk").alias("qid"), "v"), e
+
+
+_SELF = "SELECT qid, chunk, sim FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY sim DESC, chunk) AS r FROM (SELECT q.vec_id AS qid, c.vec_id AS chunk, round(list_dot_product(CAST(q.embedding AS DOUBLE[]), CAST(c.embedding AS DOUBLE[])) + 1e-10, 5) AS sim FROM embeddings q, embeddings c WHERE q.vec_id % 100 = 0 AND c.vec_id <> q.vec_id)) WHERE r <= 3"
 
 
-@query("vector_self_topk", "SELECT qid, chunk, sim FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY sim DESC, chunk) AS r FROM (SELECT q.vec_id AS qid, c.vec_id AS chunk, round(list_dot_product(CAST(q.embedding AS DOUBLE[]), CAST(c.embedding AS DOUBLE[])) + 1e-10, 5) AS sim FROM embeddings q, embeddings c WHERE q.vec_id % 100 = 0 AND c.vec_id % 100 <> 0)) WHERE r <= 3")
+@query("vector_self_topk", _SELF)
 def _(spark, d):
-    return rag.top_chunk(*_stored(spark, d), k=3).select("qid", "chunk", "sim")
+    return rag.top_chunk(*_stored(spark, d), k=3, apart=True).select("qid", "chunk", "sim")
 
 
 @query("top_chunk_ivf")
 def _(spark, d):
-    return rag.top_chunk_ivf(*_stored(spark, d), lists=8, probes=4)
+    return rag.top_chunk_ivf(*_stored(spark, d), lists=8, probes=6, apart=True)
 
 
 @query("top_chunk_lsh")
 def _(spark, d):
-    return rag.top_chunk_lsh(*_stored(spark, d))
+    return rag.top_chunk_lsh(*_stored(spark, d), apart=True)
+
+
+@query("index_recall")
+def _(spark, d):
+    """(index, asked, found, recall): how often an index gives as near a vector as the exact search."""
+    asked, held = _stored(spark, d)
+    exact = rag.top_chunk(asked, held, apart=True).select("qid", F.col("sim").alias("best"))
+    runs = {"inverted lists": rag.top_chunk_ivf(asked, held, lists=8, probes=6, apart=True).select("qid", "sim"), "random projections": rag.top_chunk_lsh(asked, held, apart=True).select("qid", (1 - F.col("distance") * F.col("distance") / 2).alias("sim"))}
+    out = None
+    for name, run in runs.items():
+        row = exact.join(run, "qid", "left").agg(F.count(F.lit(1)).alias("asked"), F.sum(F.coalesce((F.col("sim") >= F.col("best") - 1e-4).cast("long"), F.lit(0))).alias("found"))
+        row = row.select(F.lit(name).alias("index"), "asked", "found", F.round(F.col("found") / F.col("asked"), 4).alias("recall"))
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
 @query("conversation_qa", "SELECT conv_id, turn, text AS question, nx AS answer FROM (SELECT *, lead(text) OVER w AS nx, lead(role) OVER w AS rl FROM conversations WINDOW w AS (PARTITION BY conv_id ORDER BY turn)) WHERE role = 'user' AND rl = 'assistant'")

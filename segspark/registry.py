@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from .plans import relational, workloads
+from .plans import experiments, relational, workloads
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -14,8 +14,8 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return workloads.QUERIES | relational.QUERIES
+    return workloads.QUERIES | experiments.QUERIES | relational.QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
-    return workloads.ORACLES | relational.ORACLES
+    return workloads.ORACLES | experiments.ORACLES | relational.ORACLES

@@ -3,17 +3,18 @@
 import math
 
 import duckdb
+import pandas as pd
 import pytest
 
 from segspark import registry
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-NAMES = ["sentences_flat", "gold_composites", "windows_sp", "windows_ss4", "cohesion_predictions", "weights_loss", "aggregated_linear", "prf_overall", "overlap_ablation", "chunks", "tiling_lexical", "top_chunk_exact", "stream_sentences", "rel_join_asof", "session_segments", "rel_cube"]
+NAMES = ["sentences_flat", "gold_composites", "windows_sp", "windows_ss4", "cohesion_predictions", "weights_loss", "aggregated_linear", "prf_overall", "overlap_ablation", "chunks", "tiling_lexical", "top_chunk_exact", "stream_sentences", "weighting_selected_test", "overlap_by_capacity_test", "vector_self_topk", "tiling_embedding", "stream_sessions", "stream_deduplicated", "split_by_text", "rel_join_asof", "session_segments", "rel_cube"]
 
 
 def rows(frame):
     def cell(x):
-        if x is None or isinstance(x, float) and math.isnan(x):
+        if x is None or x is pd.NA or x is pd.NaT or isinstance(x, float) and math.isnan(x):
             return "null"
         if type(x).__name__ in ("bool", "bool_"):
             return str(bool(x))
