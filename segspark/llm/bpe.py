@@ -118,7 +118,8 @@ class Pieces(dict):
     def __missing__(self, word: str):
         if not word or word[0].isspace() or word[-1].isspace():
             raise KeyError(word)
-        got = self.parts(" " + word)
+        found = self.find(" " + word)
+        got = self.make(found[0]) if len(found) == 1 else self.joined(found)  # a chunk that is one match is remembered once
         if not any(c.isspace() for c in word):
             if len(self) >= MEMORY:
                 self.clear()
@@ -126,11 +127,14 @@ class Pieces(dict):
         return got
 
     def parts(self, text: str) -> tuple[str, int]:
+        return self.joined(self.find(text))
+
+    def joined(self, found: list[str]) -> tuple[str, int]:
         ids, n = [], 0
-        for match in self.find(text):
+        for match in found:
             made = self.matches.get(match)
             if made is None:
-                if len(self.matches) >= MEMORY // 2:
+                if len(self.matches) >= MEMORY // 4:
                     self.matches.clear()
                 made = self.matches[match] = self.make(match)
             ids.append(made[0])

@@ -1,4 +1,4 @@
-"""The queries of this subpackage: one for each operator, over whole tables."""
+"""The queries of this subpackage: one for each operator, over whole tables, with the SQL twins there are."""
 
 from __future__ import annotations
 
@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from . import bpe, decontaminate, line_dedup, near_dedup, personal_data, ppm, quality, repeated_bytes, sharding, token_files, unigram
 from .common import keep, table
+from .oracles import ORACLES
 
 #: Ids of the 50k byte-level vocabulary, special ones included.
 VOCABULARY = 50_257
@@ -85,4 +86,3 @@ QUERIES = {
     "op9_repeated_bytes": op9_repeated_bytes,
     "op10_sharding": op10_sharding,
 }
-ORACLES: dict[str, str] = {}
