@@ -75,7 +75,7 @@ def loss_weights(comp: DataFrame, sizes: DataFrame, ramp: int = RAMP, eps: float
     inner = F.max(F.when((F.col("pos") > arm) & (F.col("pos") <= F.col("m") - arm), F.col("c"))).over(by_m)
     middle = F.greatest(inner, F.max(F.when(F.col("pos") <= arm, F.col("c"))).over(by_m), F.max(F.when(F.col("pos") > F.col("m") - arm, F.col("c"))).over(by_m)) if clamp_middle else inner
     best = F.when(F.col("pos") <= arm, up).when(F.col("pos") > F.col("m") - arm, down).otherwise(middle)
-    return rows.select("m", "pos", F.round(eps + (1 - eps) * best, 6).alias("w"))
+    return rows.select("m", "pos", tidy(eps + (1 - eps) * best).alias("w"))
 
 
 def aggregate(preds: DataFrame, weight: Column, normalize: bool = True) -> DataFrame:

@@ -120,7 +120,7 @@ def loss_weights(sizes: str, tag: str = "", ramp: int = 3) -> dict[str, str]:
         f"lw1{tag}": f"SELECT x.m, x.pos, coalesce(k.c, 1.0) AS c FROM lw0{tag} x LEFT JOIN comp{tag} k ON k.side = CASE WHEN x.pos - 1 <= x.m - x.pos THEN 'left' ELSE 'right' END AND k.dist = least(least(x.pos - 1, x.m - x.pos), 15)",
         f"lw{tag}": f"""SELECT m, pos, round(0.05 + 0.95 * CASE WHEN pos <= {ramp} THEN max(c) OVER (PARTITION BY m ORDER BY pos ROWS UNBOUNDED PRECEDING)
             WHEN pos > m - {ramp} THEN max(c) OVER (PARTITION BY m ORDER BY pos ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING)
-            ELSE max(CASE WHEN pos > {ramp} AND pos <= m - {ramp} THEN c END) OVER (PARTITION BY m) END, 6) AS w FROM lw1{tag}""",
+            ELSE max(CASE WHEN pos > {ramp} AND pos <= m - {ramp} THEN c END) OVER (PARTITION BY m) END + 1e-10, 6) AS w FROM lw1{tag}""",
     }
 
 
