@@ -23,10 +23,20 @@ CONTEXT = 3
 BIAS, SLOPE, SIZE, PRIOR = -22.56, 15.83, 1.88, 0.1
 
 
+#: Runs that are cut out of a text at a time.
+PACK = 8
+
+
 def trigrams(text: Column) -> Column:
     """Hashes of the distinct runs of three characters; a shorter text is its own."""
-    runs = F.transform(F.sequence(F.lit(1), F.greatest(F.length(text) - 2, F.lit(1))), lambda i: F.xxhash64(F.substring(text, i, F.lit(3))))
-    return F.array_distinct(runs)
+    # Pieces of up to PACK runs each, so that no run is looked for from the text's beginning.
+    cut = F.regexp_extract_all(text, F.lit(f"(?s)(?=(.{{3,{PACK + 2}}})).{{1,{PACK}}}"), F.lit(1))
+    pieces = F.when(F.length(text) < 3, F.array(text)).otherwise(cut)
+
+    def runs(piece: Column) -> Column:
+        return F.array(*(F.when(F.length(piece) >= (i + 3 if i else 0), F.xxhash64(F.substring(piece, i + 1, F.lit(3)))) for i in range(PACK)))
+
+    return F.array_distinct(F.array_compact(F.flatten(F.transform(pieces, runs))))
 
 
 def products(sents: DataFrame, context: int = CONTEXT) -> DataFrame:
