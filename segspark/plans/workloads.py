@@ -393,8 +393,8 @@ def _(spark, d):
     return metrics.rates(rows.rollup("quality", "toxic").agg(*metrics.tallies()))
 
 
-def _forms(names: list[str], families_: tuple[str, ...], strides: dict[str, int | None]) -> str:
-    parts: list[dict[str, str]] = [T.comp(), T.dots(), T.gold()]
+def _forms(names: list[str], families_: tuple[str, ...], strides: dict[str, int | None], mix: str = "roundrobin") -> str:
+    parts: list[dict[str, str]] = [T.comp(mix), T.dots(), T.gold()]
     rows = []
     for n in names:
         k = strides[n]
@@ -437,6 +437,13 @@ def _(spark, d):
     return ablation(spark, d, _OVERLAP, ("uniform", "linear"))
 
 
+for _mix in ("hash", "english"):
+
+    @query(f"overlap_ablation_{_mix}", _forms(list(_OVERLAP), ("uniform", "linear"), _OVERLAP, _mix))
+    def _(spark, d, mix=_mix):
+        return ablation(spark, d, _OVERLAP, ("uniform", "linear"), mix)
+
+
 @query("weighting_ablation", _forms(list(_STRIDES), ("uniform", "linear", "poly", "loss"), _STRIDES))
 def _(spark, d):
     return ablation(spark, d, _STRIDES, ("uniform", "linear", "poly", "loss"))
