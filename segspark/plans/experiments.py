@@ -59,15 +59,16 @@ def grid_tallies(preds: DataFrame, y: DataFrame, split: Column) -> DataFrame:
     last = F.max("idx").over(Window.partitionBy("doc_id"))
     inner = y.select("doc_id", "idx", "y").withColumn("_last", last).filter("idx < _last").drop("_last")
     val = preds.join(inner, ["doc_id", "idx"]).withColumn("part", split).filter("part = 'val'")
+    # Both are small whatever the data: two sides of DEEPEST + 1 distances, and window sizes up to the capacity.
     loss = weights.complement(weights.position_loss(val))
-    sizes = preds.select("m").distinct()
-    table = reduce(lambda a, b: a.join(b, ["m", "pos"]), [weights.loss_weights(loss, sizes, r, e).withColumnRenamed("w", f"w_{i}") for i, (f, r, _, e) in enumerate(GRID) if f == "loss"])
+    loss, sizes = (x.sparkSession.createDataFrame(x.collect(), x.schema) for x in (loss, preds.select("m").distinct()))
+    table = reduce(lambda a, b: a.join(b, ["m", "pos"]), [weights.loss_weights(loss, sizes, r, 0.0).withColumnRenamed("w", f"best_{r}") for r in RAMPS])
     held = preds.join(F.broadcast(table), ["m", "pos"])
     near = weights.edge(F.col("pos"), F.col("m"))
     sums = []
     for i, (family, r, q, e) in enumerate(GRID):
         if family == "loss":
-            w = F.col(f"w_{i}")
+            w = weights.tidy(e + (1 - e) * F.col(f"best_{r}"))
         else:
             w = e + (1 - e) * (1 - F.pow(1 - F.least(near, F.lit(r)) / F.lit(float(r)), F.lit(q)))
         sums += [F.sum(w * F.col("p")).alias(f"a_{i}"), F.sum(w).alias(f"b_{i}")]
