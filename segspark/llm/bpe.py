@@ -27,7 +27,7 @@ from .common import spans_of, text_bytes
 NONE = 1 << 40
 FREE = NONE << 32
 #: Matches that a task remembers; they are forgotten together when there are more.
-MEMORY = 400_000
+MEMORY = 600_000
 
 
 class Ranks:
