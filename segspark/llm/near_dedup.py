@@ -144,8 +144,11 @@ def classes(docs: DataFrame, key: str = "doc_id", size: int = 5) -> DataFrame:
         same = scratch.keep(same, "sets")
         # Tables on the diagonal come first: no two of them have a group in common.
         order = [i * GROUPS + (i + d) % GROUPS for d in range(GROUPS) for i in range(GROUPS)]
-        tables = F.array(*(F.struct(F.lit(t).alias("t"), F.col("keys")[i].alias("key")) for t, i in enumerate(order)))
-        buckets = same.select(F.explode(tables).alias("at"), F.col("set_a").alias("id")).select("at.key", "at.t", "id")
+
+        def buckets(lot: int, lots: int) -> DataFrame:
+            keys = [F.col("keys")[i] for t, i in enumerate(order) if t % lots == lot]
+            return same.select(F.posexplode(F.array(*keys)).alias("at", "key"), F.col("set_a").alias("id")).select("key", (F.col("at") * lots + lot).alias("t"), "id")
+
         features = same.select(F.col("set_a").alias("id"), F.col("n").alias("size"), "sketch0", "sketch1")
 
         def with_sets(pairs: DataFrame) -> DataFrame:
