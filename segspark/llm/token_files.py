@@ -22,7 +22,8 @@ from __future__ import annotations
 
 import struct
 import zlib
-from functools import lru_cache
+from collections.abc import Callable
+from functools import lru_cache, partial
 
 import numpy as np
 import pyarrow as pa
@@ -74,6 +75,26 @@ def unpack(block: bytes) -> tuple[np.ndarray, np.ndarray]:
     return values & MASKS[length - 1], sizes
 
 
+class Words(dict):
+    """The ids of words, as bytes, made by ``make`` when a word is asked for first; all but those in use are forgotten in time."""
+
+    def __init__(self, make: Callable[[str], bytes], memory: int):
+        self.make, self.most, self.before = make, memory // 2, {}
+
+    def __missing__(self, word: str) -> bytes:
+        got = self.before.get(word)
+        if got is None:
+            got = self.make(word)
+        self[word] = got
+        return got
+
+    def tidy(self) -> None:
+        """Forget what was not asked for since the last time that there were too many; not while words are looked up."""
+        if len(self) > self.most:
+            self.before = dict(self)
+            self.clear()
+
+
 class Encoder:
     """Texts to ids by the tokenizers library, remembering words for all tasks of a worker.
 
@@ -82,76 +103,68 @@ class Encoder:
     match by itself, and so is a run of letters with the blank before it. So the ids of a text whose
     blanks and line breaks all stand alone are those of its words, with or without a blank before
     them, and of its line breaks. Other texts, and those that hold a special token, are encoded whole.
+
+    A word of Latin letters is one match, so the library's model merges it without the steps before;
+    other words are split by the library first.
     """
 
     MEMORY = 1_000_000
     #: Marks that are a match by themselves after letters, at the end of a word.
     MARKS = ".,;:!?"
+    #: Fixed value: letters before this one are letters to any version of Unicode.
+    LATIN = "\u0250"
 
     def __init__(self, path: str, kind: str):
         import os
 
         from tokenizers import Tokenizer
+        from tokenizers.pre_tokenizers import ByteLevel
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         self.code = Tokenizer.from_file(path)
         # A special token's own text is that token, as in the library's plain call; it may hold blanks, so no word is taken out of it.
         self.special = [x.content for x in self.code.get_added_tokens_decoder().values()]
+        self.raw = [np.array([i], kind).tobytes() for i in range(self.code.get_vocab_size())]
         self.kind = kind
-        self.seen: tuple[dict, dict] = ({}, {})  # without and with a blank before the word
+        self.merge, self.split = self.code.model.tokenize, self.code.pre_tokenizer.pre_tokenize_str
+        # The model takes the characters that stand for bytes.
+        lead = ByteLevel(add_prefix_space=False, use_regex=False).pre_tokenize_str
+        self.blank = lead(" ")[0][0]
+        self.stand = {i: lead(chr(i))[0][0] for i in range(128, ord(self.LATIN))}
         self.line, *marks = self.whole(["\n", *self.MARKS])
         self.marks = dict(zip(self.MARKS, marks, strict=True))
+        # Without and with a blank before the word.
+        self.seen = tuple(Words(partial(self.word, blank), self.MEMORY) for blank in (0, 1))
 
     def whole(self, texts: list[str]) -> list[bytes]:
         return [np.array(x.ids, self.kind).tobytes() for x in self.code.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def letters(self, words: list[str], blank: int) -> None:
-        """Encode words of letters only, each a single match, many at a time."""
-        for i in range(0, len(words), 5000):
-            part = words[i : i + 5000]
-            got = self.code.encode("".join([" " + w for w in part]) if blank else "\n".join(part), add_special_tokens=False)
-            ids, match = np.array(got.ids, self.kind), np.array(got.word_ids, np.int64)
-            at = np.arange(len(part)) * (1 if blank else 2)
-            if match[-1] != at[-1]:
-                made = self.whole([" " * blank + w for w in part])
-            else:
-                raw, size = ids.tobytes(), ids.itemsize
-                made = [raw[a:b] for a, b in zip((np.searchsorted(match, at) * size).tolist(), (np.searchsorted(match, at, side="right") * size).tolist(), strict=True)]
-            self.seen[blank].update(zip(part, made, strict=True))
-
-    def learn(self, new: set[str], blank: int) -> None:
-        seen = self.seen[blank]
-        if len(seen) + len(new) > self.MEMORY:
-            seen.clear()
-        marked = [w for w in new if w[-1:] in self.marks and w[:-1].isalpha()]
-        self.letters(list({w for w in new if w.isalpha()}.union([w[:-1] for w in marked]) - seen.keys()), blank)
-        seen.update([(w, seen[w[:-1]] + self.marks[w[-1]]) for w in marked])
-        rest = [w for w in new if w not in seen and w and not w[0].isspace() and not w[-1].isspace()]
-        seen.update(zip(rest, self.whole([" " * blank + w for w in rest]), strict=True))
+    def word(self, blank: int, word: str) -> bytes:
+        """The ids of a word; KeyError if it is none, or has white space at its ends."""
+        raw = self.raw
+        if word.isascii() or max(word) < self.LATIN:
+            if word.isalpha():
+                stand = word if word.isascii() else word.translate(self.stand)
+                return b"".join([raw[x.id] for x in self.merge(self.blank + stand if blank else stand)])
+            if word[-1:] in self.marks and word[:-1].isalpha():
+                return self.seen[blank][word[:-1]] + self.marks[word[-1]]
+        if not word or word[0].isspace() or word[-1].isspace():
+            raise KeyError(word)
+        return b"".join([raw[x.id] for part, _ in self.split(" " + word if blank else word) for x in self.merge(part)])
 
     def __call__(self, texts: list[str]) -> list[bytes]:
-        split = [None if any(x in t for x in self.special) else [line.split(" ") for line in t.split("\n")] for t in texts]
-        first, later = set(), set()
-        for lines in filter(None, split):
-            for words in lines:
-                first.add(words[0])
-                later.update(words[1:])
-        for words, blank in ((first, 0), (later, 1)):
-            if new := words.difference(self.seen[blank]):
-                if len(self.seen[blank]) + len(new) > self.MEMORY:
-                    self.seen[blank].clear()
-                    new = words
-                self.learn(new, blank)
         head, tail = (x.__getitem__ for x in self.seen)
         out, rest = [b""] * len(texts), []
-        for i, lines in enumerate(split):
-            if lines is None:
-                rest.append(i)
-                continue
+        for i, text in enumerate(texts):
             try:
+                if any(x in text for x in self.special):
+                    raise KeyError
+                lines = [line.split(" ") for line in text.split("\n")]
                 out[i] = self.line.join([head(words[0]) + b"".join(map(tail, words[1:])) for words in lines])
             except KeyError:
                 rest.append(i)
+        for words in self.seen:
+            words.tidy()
         for i, ids in zip(rest, self.whole([texts[i] for i in rest]), strict=True):
             out[i] = ids
         return out
