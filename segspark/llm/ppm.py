@@ -38,6 +38,8 @@ DEPTH = 5
 MAX_NODES = 3_000_000
 #: Rare contexts are dealt by their last bytes, this many; shorter ones (bounded by the alphabet) go to all parts.
 SHARED = 3
+#: Bytes of text whose grams are handled at a time; a symbol takes some 60 bytes meanwhile.
+SPAN = 1 << 20
 #: Symbols and rare pairs that one part is meant to hold.
 PART_ROWS = 2_000_000
 #: What the parts find is added up in units of 2 ** -36, so that no order of addition shows.
@@ -80,7 +82,7 @@ def count_grams(depth: int):
         parts, held = [], 0
         for batch in batches:
             data, offsets = text_bytes(batch.column(0))
-            for a, b in spans_of(offsets):
+            for a, b in spans_of(offsets, SPAN):
                 key, _ = grams(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], depth)
                 key.sort()
                 first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
@@ -187,7 +189,7 @@ class Trie:
     def score(self, data: np.ndarray, offsets: np.ndarray, rare: list | None = None) -> np.ndarray:
         """log10 probability of each whole text; where `rare` is given, (texts, grams) of unknown full contexts go there unscored."""
         out = np.zeros(len(offsets) - 1)
-        for a, b in spans_of(offsets):
+        for a, b in spans_of(offsets, SPAN):
             gram, ends = grams(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], self.depth)
             distinct, place = np.unique(gram, return_inverse=True)
             if rare is None:
