@@ -108,7 +108,8 @@ class Encoder:
     other words are split by the library first.
     """
 
-    MEMORY = 1_000_000
+    #: Words that a worker remembers with a blank before them, and as many without, at about 200 bytes each.
+    MEMORY = 2_000_000
     #: Marks that are a match by themselves after letters, at the end of a word.
     MARKS = ".,;:!?"
     #: Fixed value: letters before this one are letters to any version of Unicode.
